@@ -62,7 +62,7 @@ def _merge(batches):
     """Sorted entries in, one per digest out: the first is the best row, copies are summed."""
     held = None
     for batch in batches:
-        rows = pa.Table.from_batches([*([held] if held else []), batch.select(_NAMES)]).combine_chunks()
+        rows = pa.Table.from_batches([*([held] if held else []), pa.RecordBatch.from_arrays([batch.column(n) for n in _NAMES], _NAMES)]).combine_chunks()
         if not rows.num_rows:
             continue
         rows = rows.to_batches()[0]
