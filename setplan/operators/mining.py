@@ -213,7 +213,8 @@ def mine_fpgrowth(catalog: Catalog, dataset: str, threshold) -> DataFrame:
 
 def mine_vertical(catalog: Catalog, dataset: str, threshold, max_len: int = 99) -> Counts:
     """Transaction lists per item, intersected depth first; for small data and tests, as lists sit on the driver."""
-    rows = catalog.only(dataset).select(F.monotonically_increasing_id().alias("tid"), F.explode("items").alias("item"))
+    numbered = catalog.only(dataset).select(F.monotonically_increasing_id().alias("tid"), "items")
+    rows = numbered.select("tid", F.explode("items").alias("item"))
     lists = {r["item"]: frozenset(r["tids"]) for r in rows.groupBy("item").agg(F.collect_list("tid").alias("tids")).collect()}
     least, out = catalog.least_count(dataset, Fraction(str(threshold))), {}
 

@@ -25,8 +25,9 @@ def from_record(rows: DataFrame, attributes: dict[str, Column]) -> DataFrame:
 
 
 def from_text(rows: DataFrame, text: str = "text") -> DataFrame:
-    """One transaction per document: its distinct lower-case words of 2 to 12 letters."""
-    words = F.regexp_extract_all(F.lower(F.coalesce(text, F.lit(""))), F.lit(r"\b[a-z]{2,12}\b"), F.lit(0))
+    """One transaction per document: its distinct runs of 2 to 12 letters a-z, lower-cased."""
+    runs = F.regexp_extract_all(F.lower(F.coalesce(text, F.lit(""))), F.lit("[a-z]+"), F.lit(0))
+    words = F.filter(runs, lambda x: F.length(x).between(2, 12))
     return rows.select("dataset", F.array_sort(F.array_distinct(words)).alias("items")).where(F.size("items") > 0)
 
 
@@ -137,6 +138,6 @@ FROM (SELECT *, date_diff('day', DATE '2024-01-01', cast(ts AS DATE)) AS day FRO
 SELECT DISTINCT substr('abcde', cast(n_regionkey + 1 AS BIGINT), 1) AS ds, l_orderkey AS tid, p_name AS item
 FROM lineitem JOIN orders ON l_orderkey = o_orderkey JOIN customer ON o_custkey = c_custkey JOIN nation ON c_nationkey = n_nationkey JOIN part ON l_partkey = p_partkey""",
     "doc_lang": r"""
-SELECT DISTINCT lang AS ds, doc_id AS tid, unnest(regexp_extract_all(lower(text), '\b[a-z]{2,12}\b')) AS item FROM documents""",
+SELECT DISTINCT lang AS ds, doc_id AS tid, unnest(list_filter(regexp_extract_all(lower(text), '[a-z]+'), lambda x: length(x) BETWEEN 2 AND 12)) AS item FROM documents""",
 }
 ROWS_SQL["toy"] = "SELECT * FROM (VALUES " + ", ".join(f"('{d}', {i}, '{x}')" for d, lines in TOY.items() for i, line in enumerate(lines) for x in line.split()) + ") AS t(ds, tid, item)"
