@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from collections.abc import Callable
 
-from pyspark.sql import DataFrame, SparkSession, functions as F
+from pyspark.sql import DataFrame, SparkSession
 
 from setplan.llm import boosting, decision_list, exact_dedup, near_dedup, packing
 from setplan.llm.scratch import staged
@@ -25,8 +25,7 @@ def quality_rules(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFram
 
 def quality_classifier(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Documents that the boosted trees find good enough."""
-    forest = boosting.train(docs, _labels(spark, sf_dir))
-    return boosting.score(docs, forest, "quality_score").where(F.col("quality_score") >= CLASSIFIER_REJECTS_BELOW).drop("quality_score")
+    return boosting.accept(docs, boosting.train(docs, _labels(spark, sf_dir)), CLASSIFIER_REJECTS_BELOW)
 
 
 def exact_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

@@ -98,6 +98,12 @@ def score(docs: DataFrame, forest: Forest, out: str = "score") -> DataFrame:
     return kept.mapInArrow(run, kept.withColumn(out, F.lit(0.0)).schema)
 
 
+def accept(docs: DataFrame, forest: Forest, least: float) -> DataFrame:
+    """The documents that score at least ``least``, with their own columns."""
+    packed = docs.select(F.struct("*").alias("row_of"), F.col("text").cast("string").alias("text"))
+    return score(packed, forest).where(F.col("score") >= least).select("row_of.*")
+
+
 def judge(docs: DataFrame, labels: DataFrame, most: int = TRAINING_ROWS) -> DataFrame:
     """doc_id, held_out, score, predicted of every document."""
     scored = score(docs.select("doc_id", "text"), train(docs, labels, most)).select("doc_id", "score")

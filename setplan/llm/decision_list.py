@@ -129,5 +129,5 @@ def judge(docs: DataFrame, labels: DataFrame, most: int = TRAINING_ROWS) -> Data
 def reject(docs: DataFrame, labels: DataFrame, most: int = TRAINING_ROWS) -> DataFrame:
     """The documents that pass, with their own columns."""
     rules = learn_from(docs, labels, most)
-    packed = docs.select(F.struct("*").alias("row"), "text")
-    return with_counts(packed).where(~base_failed() & verdict(rules)).select("row.*")
+    packed = docs.select(F.struct("*").alias("row_of"), F.col("text").cast("string").alias("text"))
+    return with_counts(packed).where(~base_failed() & verdict(rules)).select("row_of.*")

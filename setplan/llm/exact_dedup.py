@@ -23,6 +23,7 @@ import pyarrow as pa
 import pyarrow.compute as pc
 from pyspark import TaskContext
 from pyspark.sql import DataFrame, functions as F
+from pyspark.sql.types import BinaryType, LongType, StructField, StructType
 
 from .scratch import staged
 
@@ -38,7 +39,8 @@ def with_digests(docs: DataFrame, text: str = "text", key: str = "doc_id") -> Da
 
 
 def _digested(frame: DataFrame, keep_row: bool) -> DataFrame:
-    schema = (f"row_of {frame.schema['row_of'].dataType.simpleString()}, " if keep_row else "") + "doc_id long, row long, digest binary, length long, points long"
+    digested = [StructField(n, BinaryType() if n == "digest" else LongType()) for n in ("doc_id", "row", "digest", "length", "points")]
+    schema = StructType([frame.schema["row_of"], *digested] if keep_row else digested)
 
     def run(batches):
         first, number = TaskContext.get().partitionId() << 40, itertools.count()

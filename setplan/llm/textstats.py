@@ -8,6 +8,7 @@ from __future__ import annotations
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, functions as F
+from pyspark.sql.types import LongType, StructField, StructType
 
 COUNTS = ["n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "n_lines", "n_upper", "n_digits", "n_exclaim", "n_bars", "n_distinct", "n_wide", "n_punct"]
 #: Ratios that models see: name, numerator, denominator.  A zero denominator gives zero.
@@ -84,14 +85,14 @@ def count_rows(batch: pa.RecordBatch, name: str = "text") -> np.ndarray:
 def with_counts(docs: DataFrame, text: str = "text") -> DataFrame:
     """All columns but the text, then COUNTS."""
     kept = [c for c in docs.columns if c != text and c not in COUNTS]
-    schema = ", ".join([*(f"`{f.name}` {f.dataType.simpleString()}" for f in docs.schema if f.name in kept), *(f"{c} long" for c in COUNTS)])
+    schema = StructType([*(f for f in docs.schema if f.name in kept), *(StructField(c, LongType()) for c in COUNTS)])
 
     def run(batches):
         for batch in batches:
             rows = count_rows(batch, text)
             yield pa.RecordBatch.from_arrays([*(batch.column(batch.schema.get_field_index(c)) for c in kept), *(pa.array(x) for x in rows.T)], [*kept, *COUNTS])
 
-    return docs.select(*kept, text).mapInArrow(run, schema)
+    return docs.select(*(F.col(f"`{c}`") for c in kept), text).mapInArrow(run, schema)
 
 
 def training_counts(docs: DataFrame, labels: DataFrame, most: int, label: str = "quality") -> tuple[np.ndarray, np.ndarray, np.ndarray]:
