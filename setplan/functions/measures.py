@@ -4,7 +4,7 @@ from __future__ import annotations
 
 import pandas as pd
 from pyspark.sql import Column, DataFrame, SparkSession, functions as F
-from pyspark.sql.types import ArrayType, StringType, StructField, StructType
+from pyspark.sql.types import ArrayType, DoubleType, StringType, StructField, StructType
 
 
 def rules_across(wide: DataFrame, datasets: list[str], min_conf: float = 0.0) -> DataFrame:
@@ -45,7 +45,7 @@ def contrast(a: str, b: str) -> Column:
     return F.abs(F.col(a) - F.col(b))
 
 
-@F.pandas_udf("double")
+@F.pandas_udf(DoubleType())
 def entropy_udaf(p: pd.Series) -> float:
     """Entropy of probabilities; the vectorised cross-check of the built-in expression."""
     import numpy as np
