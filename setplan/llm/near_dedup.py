@@ -3,9 +3,10 @@
 1. A document's set of word shingles is hashed; documents with one set form a node, so exact copies cost one row.
 2. SuperMinHash ranks: in round j each element offers its next random value, plus j, to the next position of its own
    random permutation.  All elements take a round at once, and rounds stop as soon as no position can fall any more.
-3. Bands of the signature meet in buckets.  In a bucket every member is compared with the smallest one, never with
-   all; where that leaves a bucket in several components, the next members become pivots, twice as many each round, until
-   all of its components are joined or all cross pairs are tried.  No link between bucket mates is lost and no bucket is capped.
+3. Bands of the signature meet in buckets.  In a bucket every member is first compared with the smallest one.  A bucket
+   that this leaves in several components is tried whole, in pairs of blocks of 512 members that tasks take one by one:
+   sets of 16-bit hashes, multiplied as matrices, bound each intersection from above, and only pairs of different
+   components that the bound cannot rule out leave the task.  No link between bucket mates is lost and no bucket is capped.
 4. A pair is a link if 100 * |A and B| >= percent * |A or B| on the full sets.
 5. Links are contracted by union-find within tasks, and by alternating star rounds between them.
 
@@ -22,7 +23,7 @@ import hashlib
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import Column, DataFrame, Window, functions as F
+from pyspark.sql import Column, DataFrame, functions as F
 
 from .scratch import staged
 
@@ -109,14 +110,75 @@ def _sign(docs: DataFrame, size: int, bands: int, rows: int) -> DataFrame:
 
 
 def _sets(docs: DataFrame, size: int) -> DataFrame:
+    """node, elements, and the same elements as sorted 16-bit hashes (repeats kept)."""
+
     def run(batches):
         for batch in batches:
             for start in range(0, batch.num_rows, 256):
                 found = [shingles(t.as_py(), size) for t in batch.column(0).slice(start, 256)]
                 nodes = [hashlib.blake2b(x.tobytes(), digest_size=16).digest() for x in found]
-                yield pa.RecordBatch.from_arrays([pa.array(nodes, pa.binary()), pa.array([x.view(np.int64) for x in found], pa.list_(pa.int64()))], ["node", "elements"])
+                small = [np.sort((x >> np.uint64(48)).astype("<u2")).tobytes() for x in found]
+                yield pa.RecordBatch.from_arrays(
+                    [pa.array(nodes, pa.binary()), pa.array([x.view(np.int64) for x in found], pa.list_(pa.int64())), pa.array(small, pa.binary())], ["node", "elements", "small"]
+                )
+
+    return docs.mapInArrow(run, "node binary, elements array<long>, small binary")
+
+
+BLOCK = 512
+
+
+def _possible(rows: list[tuple], percent: int) -> list[tuple[bytes, bytes]]:
+    """Pairs of one block, or between two, of different labels, that may be links.  rows: node, label, block, small."""
+    sets = [np.frombuffer(r[3], "<u2").astype(np.int64) for r in rows]
+    sizes = np.array([len(x) for x in sets])
+    owner, values = np.repeat(np.arange(len(rows)), sizes), np.concatenate(sets)
+    key = owner * 65536 + values  # ascending: each set is sorted
+    place = np.arange(len(key))
+    first = np.maximum.accumulate(np.where(np.r_[True, key[1:] != key[:-1]], place, 0))
+    codes = values + 65536 * (place - first)  # the k-th repeat meets the k-th repeat
+    _, columns, uses = np.unique(codes, return_inverse=True, return_counts=True)
+    shared = uses[columns] > 1
+    numbering = np.cumsum(uses > 1) - 1
+    owner, columns = owner[shared], numbering[columns[shared]]
+    most = np.zeros((len(rows), len(rows)), np.float32)
+    order = np.argsort(columns, kind="stable")
+    owner, columns = owner[order], columns[order]
+    for low in range(0, int(columns[-1]) + 1 if len(columns) else 0, 8192):
+        a, b = np.searchsorted(columns, [low, low + 8192])
+        flags = np.zeros((len(rows), 8192), np.float32)
+        flags[owner[a:b], columns[a:b] - low] = 1
+        most += flags @ flags.T
+    total = sizes[:, None] + sizes[None, :]
+    label = np.unique(np.array([r[1] for r in rows], object), return_inverse=True)[1]
+    block = np.array([r[2] for r in rows])
+    cross = block[:, None] != block[None, :] if len(set(block.tolist())) > 1 else np.ones_like(most, bool)
+    hit = np.triu((100 * most >= percent * (total - most)) & (label[:, None] != label[None, :]) & cross, 1)
+    return [(rows[i][0], rows[j][0]) for i, j in zip(*np.nonzero(hit), strict=True)]
+
+
+def _block_pairs(percent: int):
+    def run(batches):
+        held, at, out = [], None, []
+        for batch in batches:
+            for bucket, low, high, node, label, block, small in zip(*(c.to_pylist() for c in batch.columns), strict=True):
+                if (bucket, low, high) != at:
+                    if len(held) > 1:
+                        out += _possible(held, percent)
+                    held, at = [], (bucket, low, high)
+                held.append((node, label, block, small))
+            if len(out) > 10_000:
+                yield _pairs(out)
+                out = []
+        if len(held) > 1:
+            out += _possible(held, percent)
+        yield _pairs(out)
+
+    return run
 
-    return docs.mapInArrow(run, "node binary, elements array<long>")
+
+def _pairs(rows: list[tuple[bytes, bytes]]) -> pa.RecordBatch:
+    return pa.RecordBatch.from_arrays([pa.array([r[k] for r in rows], pa.binary()) for k in (0, 1)], ["a", "b"])
 
 
 def _forest(batches):
@@ -186,25 +248,19 @@ def group(docs: DataFrame, size: int = 5, percent: int = 80, bands: int = 24, ro
     star = members.where((F.col("node") != F.col("pivot.node")) & _similar(F.col("n"), F.col("pivot.n"), percent)).select(F.col("node").alias("a"), F.col("pivot.node").alias("b")).distinct()
     links = staged(_verified(star, sets, percent), "links")
     labels = components(links)
-    ranked, tried = None, 1
-    while True:
-        source = members.select("bucket", "node", "n") if ranked is None else ranked
-        labelled = source.drop("label").join(labels, "node", "left").withColumn("label", F.coalesce("label", "node"))
-        split = labelled.groupBy("bucket").agg(F.min("label").alias("one"), F.max("label").alias("other")).where("one != other").select("bucket")
-        open_rows = labelled.join(split, "bucket", "left_semi")
-        if ranked is None:
-            open_rows = open_rows.withColumn("rank", F.row_number().over(Window.partitionBy("bucket").orderBy("node")))
-        ranked = staged(open_rows, "open")
-        most = ranked.agg(F.max("rank")).first()[0] or 0
-        if tried >= most:
-            break
-        low, high, tried = tried, 2 * tried + 1, 2 * tried + 1
-        pivots = ranked.where((F.col("rank") > low) & (F.col("rank") <= high)).select("bucket", F.col("node").alias("b"), F.col("n").alias("m"), F.col("label").alias("its"), F.col("rank").alias("place"))
-        pairs = ranked.join(pivots, "bucket").where((F.col("rank") > F.col("place")) & (F.col("label") != F.col("its")) & _similar(F.col("n"), F.col("m"), percent))
-        more = staged(_verified(pairs.select(F.col("node").alias("a"), "b").distinct(), sets, percent), "links")
-        if not more.isEmpty():
-            links = links.unionByName(more)
-            labels = components(links)
+    labelled = members.select("bucket", "node").join(labels, "node", "left").withColumn("label", F.coalesce("label", "node"))
+    split = labelled.groupBy("bucket").agg(F.min("label").alias("one"), F.max("label").alias("other"), F.count("*").alias("mates")).where("one != other").select("bucket", "mates")
+    # A member's block is drawn by its node, so that no bucket has to be sorted as a whole.
+    blocks = F.ceil(F.col("mates") / BLOCK)
+    placed = labelled.join(split, "bucket").withColumn("block", F.pmod(F.xxhash64("node"), blocks)).join(sets.select("node", "small"), "node")
+    shares = placed.select("bucket", "node", "label", "block", "small", F.explode(F.sequence(F.lit(0), blocks - 1)).alias("other")).select(
+        "bucket", F.least("block", "other").alias("low"), F.greatest("block", "other").alias("high"), "node", "label", "block", "small"
+    )
+    gathered = shares.repartition("bucket", "low", "high").sortWithinPartitions("bucket", "low", "high")
+    likely = gathered.mapInArrow(_block_pairs(percent), "a binary, b binary").select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b")).distinct()
+    more = staged(_verified(likely, sets, percent), "links")
+    if not more.isEmpty():
+        labels = components(links.unionByName(more))
 
     owned = names.join(labels, "node", "left").select("node", F.coalesce("label", "node").alias("label"), F.col("first.doc_id").alias("doc_id"))
     smallest = owned.groupBy("label").agg(F.min("doc_id").alias("component_id"))
