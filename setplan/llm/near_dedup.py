@@ -4,9 +4,10 @@
 2. SuperMinHash ranks: in round j each element offers its next random value, plus j, to the next position of its own
    random permutation.  All elements take a round at once, and rounds stop as soon as no position can fall any more.
 3. Bands of the signature meet in buckets.  In a bucket every member is first compared with the smallest one.  A bucket
-   that this leaves in several components is tried whole, in pairs of blocks of 512 members that tasks take one by one:
-   sets of 16-bit hashes, multiplied as matrices, bound each intersection from above, and only pairs of different
-   components that the bound cannot rule out leave the task.  No link between bucket mates is lost and no bucket is capped.
+   that this leaves in several components is tried whole, in pairs of blocks of about 512 members that tasks take one by
+   one: the blocks' sets, multiplied as matrices, give every intersection, and of the links found between components
+   those leave the task that join components (a spanning forest, not all pairs).  No link between bucket mates is lost
+   and no bucket is capped.
 4. A pair is a link if 100 * |A and B| >= percent * |A or B| on the full sets.
 5. Links are contracted by union-find within tasks, and by alternating star rounds between them.
 
@@ -110,68 +111,76 @@ def _sign(docs: DataFrame, size: int, bands: int, rows: int) -> DataFrame:
 
 
 def _sets(docs: DataFrame, size: int) -> DataFrame:
-    """node, elements, and the same elements as sorted 16-bit hashes (repeats kept)."""
+    """node and its elements."""
 
     def run(batches):
         for batch in batches:
             for start in range(0, batch.num_rows, 256):
                 found = [shingles(t.as_py(), size) for t in batch.column(0).slice(start, 256)]
                 nodes = [hashlib.blake2b(x.tobytes(), digest_size=16).digest() for x in found]
-                small = [np.sort((x >> np.uint64(48)).astype("<u2")).tobytes() for x in found]
-                yield pa.RecordBatch.from_arrays(
-                    [pa.array(nodes, pa.binary()), pa.array([x.view(np.int64) for x in found], pa.list_(pa.int64())), pa.array(small, pa.binary())], ["node", "elements", "small"]
-                )
+                yield pa.RecordBatch.from_arrays([pa.array(nodes, pa.binary()), pa.array([x.view(np.int64) for x in found], pa.list_(pa.int64()))], ["node", "elements"])
 
-    return docs.mapInArrow(run, "node binary, elements array<long>, small binary")
+    return docs.mapInArrow(run, "node binary, elements array<long>")
 
 
 BLOCK = 512
 
 
-def _possible(rows: list[tuple], percent: int) -> list[tuple[bytes, bytes]]:
-    """Pairs of one block, or between two, of different labels, that may be links.  rows: node, label, block, small."""
-    sets = [np.frombuffer(r[3], "<u2").astype(np.int64) for r in rows]
+def _links_between(rows: list[tuple], percent: int) -> list[tuple[bytes, bytes]]:
+    """Links in one block, or between two, that join different labels: a forest of them.  rows: node, label, block, elements."""
+    sets = [r[3] for r in rows]
     sizes = np.array([len(x) for x in sets])
-    owner, values = np.repeat(np.arange(len(rows)), sizes), np.concatenate(sets)
-    key = owner * 65536 + values  # ascending: each set is sorted
-    place = np.arange(len(key))
-    first = np.maximum.accumulate(np.where(np.r_[True, key[1:] != key[:-1]], place, 0))
-    codes = values + 65536 * (place - first)  # the k-th repeat meets the k-th repeat
-    _, columns, uses = np.unique(codes, return_inverse=True, return_counts=True)
+    owner = np.repeat(np.arange(len(rows)), sizes)
+    _, columns, uses = np.unique(np.concatenate(sets), return_inverse=True, return_counts=True)
     shared = uses[columns] > 1
     numbering = np.cumsum(uses > 1) - 1
     owner, columns = owner[shared], numbering[columns[shared]]
-    most = np.zeros((len(rows), len(rows)), np.float32)
     order = np.argsort(columns, kind="stable")
     owner, columns = owner[order], columns[order]
+    both = np.zeros((len(rows), len(rows)), np.float32)
     for low in range(0, int(columns[-1]) + 1 if len(columns) else 0, 8192):
         a, b = np.searchsorted(columns, [low, low + 8192])
         flags = np.zeros((len(rows), 8192), np.float32)
         flags[owner[a:b], columns[a:b] - low] = 1
-        most += flags @ flags.T
+        both += flags @ flags.T
     total = sizes[:, None] + sizes[None, :]
     label = np.unique(np.array([r[1] for r in rows], object), return_inverse=True)[1]
     block = np.array([r[2] for r in rows])
-    cross = block[:, None] != block[None, :] if len(set(block.tolist())) > 1 else np.ones_like(most, bool)
-    hit = np.triu((100 * most >= percent * (total - most)) & (label[:, None] != label[None, :]) & cross, 1)
-    return [(rows[i][0], rows[j][0]) for i, j in zip(*np.nonzero(hit), strict=True)]
+    cross = block[:, None] != block[None, :] if len(set(block.tolist())) > 1 else np.ones(both.shape, bool)
+    hit = np.triu((100 * both >= percent * (total - both)) & (label[:, None] != label[None, :]) & cross, 1)
+    up = list(range(label.max() + 1))
+
+    def root(x: int) -> int:
+        while up[x] != x:
+            up[x] = x = up[up[x]]
+        return x
+
+    out = []
+    for i, j in zip(*np.nonzero(hit), strict=True):
+        x, y = root(label[i]), root(label[j])
+        if x != y:
+            up[max(x, y)] = min(x, y)
+            out.append((rows[i][0], rows[j][0]))
+    return out
 
 
 def _block_pairs(percent: int):
     def run(batches):
         held, at, out = [], None, []
         for batch in batches:
-            for bucket, low, high, node, label, block, small in zip(*(c.to_pylist() for c in batch.columns), strict=True):
+            elements = batch.column(6)
+            offsets, values = elements.offsets.to_numpy(), elements.values.to_numpy()
+            for i, (bucket, low, high, node, label, block) in enumerate(zip(*(c.to_pylist() for c in batch.columns[:6]), strict=True)):
                 if (bucket, low, high) != at:
                     if len(held) > 1:
-                        out += _possible(held, percent)
+                        out += _links_between(held, percent)
                     held, at = [], (bucket, low, high)
-                held.append((node, label, block, small))
+                held.append((node, label, block, values[offsets[i] : offsets[i + 1]].copy()))
             if len(out) > 10_000:
                 yield _pairs(out)
                 out = []
         if len(held) > 1:
-            out += _possible(held, percent)
+            out += _links_between(held, percent)
         yield _pairs(out)
 
     return run
@@ -252,13 +261,12 @@ def group(docs: DataFrame, size: int = 5, percent: int = 80, bands: int = 24, ro
     split = labelled.groupBy("bucket").agg(F.min("label").alias("one"), F.max("label").alias("other"), F.count("*").alias("mates")).where("one != other").select("bucket", "mates")
     # A member's block is drawn by its node, so that no bucket has to be sorted as a whole.
     blocks = F.ceil(F.col("mates") / BLOCK)
-    placed = labelled.join(split, "bucket").withColumn("block", F.pmod(F.xxhash64("node"), blocks)).join(sets.select("node", "small"), "node")
-    shares = placed.select("bucket", "node", "label", "block", "small", F.explode(F.sequence(F.lit(0), blocks - 1)).alias("other")).select(
-        "bucket", F.least("block", "other").alias("low"), F.greatest("block", "other").alias("high"), "node", "label", "block", "small"
+    placed = labelled.join(split, "bucket").withColumn("block", F.pmod(F.xxhash64("node"), blocks)).join(sets, "node")
+    shares = placed.select("bucket", "node", "label", "block", "elements", F.explode(F.sequence(F.lit(0), blocks - 1)).alias("other")).select(
+        "bucket", F.least("block", "other").alias("low"), F.greatest("block", "other").alias("high"), "node", "label", "block", "elements"
     )
     gathered = shares.repartition("bucket", "low", "high").sortWithinPartitions("bucket", "low", "high")
-    likely = gathered.mapInArrow(_block_pairs(percent), "a binary, b binary").select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b")).distinct()
-    more = staged(_verified(likely, sets, percent), "links")
+    more = staged(gathered.mapInArrow(_block_pairs(percent), "a binary, b binary"), "links")
     if not more.isEmpty():
         labels = components(links.unionByName(more))
 
