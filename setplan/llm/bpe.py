@@ -142,25 +142,10 @@ def _packed(ids: list[int]) -> bytes:
     return struct.pack(f"<{len(ids)}I", *ids)
 
 
-class _Pieces(dict):
-    """Word as the vocabulary's pattern cuts it -> its packed ids, by the library's BPE model."""
-
-    def __init__(self, model):
-        super().__init__()
-        self.model = model
-
-    def __missing__(self, piece: str) -> bytes:
-        shown = piece if piece.isascii() and piece.isalpha() else piece.encode().decode("latin-1").translate(_BYTE_LEVEL)
-        found = _packed([t.id for t in self.model.tokenize(shown)])
-        if len(piece) <= 64:
-            self[piece] = found
-        return found
-
-
 class Encoder(dict):
-    """Chunk -> its ids as little-endian unsigned 32-bit integers; about ``most`` chunks and words are kept."""
+    """Chunk -> its ids as little-endian unsigned 32-bit integers; about ``most`` chunks are kept."""
 
-    def __init__(self, path: str, leaf: int = 1024, most: int = 250_000):
+    def __init__(self, path: str, leaf: int = 1024, most: int = 800_000):
         super().__init__()
         self.tokenizer, self.leaf, self.most = open_tokenizer(path), leaf, most
         rules = json.loads(self.tokenizer.to_str())
@@ -170,18 +155,29 @@ class Encoder(dict):
         if not all(t.content.startswith("<") for t in self.tokenizer.get_added_tokens_decoder().values()):
             self.style = None
         self.keeps_space = not word_end
-        self.pieces, self.cut = _Pieces(self.tokenizer.model), _PIECES.get(self.style)
+        self.model, self.cut = self.tokenizer.model, _PIECES.get(self.style)
 
     def __missing__(self, chunk: str) -> bytes:
-        if self.style and len(chunk) <= self.leaf and _EASY(chunk):
-            cut = self.cut(chunk.lower() if self.style == "word" else chunk)
-            found = self.pieces[cut[0]] if len(cut) == 1 else b"".join(map(self.pieces.__getitem__, cut))
+        key = chunk.lower() if self.style == "word" else chunk
+        space = chunk[0] == " "
+        if self.style and len(chunk) <= self.leaf and chunk.isascii() and (chunk[1:] if space else chunk).isalpha():
+            found = self._word(f"\u0120{chunk[1:]}" if space else key) if key == chunk else self[key]  # one word of plain letters
+        elif self.style and len(chunk) <= self.leaf and _EASY(chunk):
+            cut = self.cut(key)
+            if len(cut) > 1:
+                found = b"".join(map(self.__getitem__, cut))
+            else:
+                found = self._word(chunk.encode().decode("latin-1").translate(_BYTE_LEVEL)) if key == chunk else self[key]
         else:
             found = np.asarray(tree_encode(self.tokenizer, chunk, self.leaf), "<u4").tobytes()
         if len(chunk) <= 64:
             self[chunk] = found
         return found
 
+    def _word(self, shown: str) -> bytes:
+        """The library's BPE model on one word as its pattern cuts it, in byte-level characters."""
+        return _packed([t.id for t in self.model.tokenize(shown)])
+
     def packed(self, text: str | None) -> bytes:
         """The ids of a whole text, packed."""
         if not text:
@@ -190,8 +186,6 @@ class Encoder(dict):
             return np.asarray(tree_encode(self.tokenizer, text, self.leaf), "<u4").tobytes()
         if len(self) > self.most:
             self.clear()
-        if len(self.pieces) > self.most:
-            self.pieces.clear()
         return b"".join(map(self.__getitem__, _WITH_SPACE.findall(text) if self.keeps_space else text.split()))
 
 
