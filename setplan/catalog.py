@@ -46,6 +46,11 @@ class Catalog:
         n = self.sizes[dataset] * threshold
         return max(1 if threshold > 0 else 0, -(-n.numerator // n.denominator))
 
+    def restricted(self, items: list[str]) -> Catalog:
+        """Only these items: pushes a constraint that holds for an itemset when it holds for each of its items.  Sizes stay."""
+        kept = self.baskets.withColumn("items", F.filter("items", lambda x: x.isin(items)))
+        return Catalog(self.spark, kept, dict(self.sizes))
+
     def profile(self) -> DataFrame:
         """dataset, n, mean_len, n_items: the factors of the cost model, but density."""
         rows = self.baskets.select("dataset", "items")

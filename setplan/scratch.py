@@ -17,6 +17,8 @@ def shared_folder(spark: SparkSession) -> str:
     configured = spark.conf.get("spark.checkpoint.dir", None)
     if configured:
         return configured.rstrip("/")
+    if not spark.sparkContext.master.startswith("local"):
+        raise ValueError("spark.checkpoint.dir is unset, and a cluster's machines share no temporary folder")
     if not _own:
         _own.append(tempfile.mkdtemp(prefix="setplan-"))
         atexit.register(shutil.rmtree, _own[0], ignore_errors=True)
