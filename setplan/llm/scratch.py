@@ -1,46 +1,5 @@
-"""Tables written between steps, in the folder that all executors share."""
+"""Tables written between steps, in the folder that all executors share; see setplan.scratch."""
 
-from __future__ import annotations
+from ..scratch import drop, new_path, shared_folder, staged
 
-import atexit
-import shutil
-import tempfile
-import uuid
-
-from pyspark.sql import DataFrame, SparkSession
-
-_own: list[str] = []
-
-
-def shared_folder(spark: SparkSession) -> str:
-    """The session's spark.checkpoint.dir; a temporary folder only where that is unset (local tests)."""
-    configured = spark.conf.get("spark.checkpoint.dir", None)
-    if configured:
-        return configured.rstrip("/")
-    if not _own:
-        _own.append(tempfile.mkdtemp(prefix="setplan-"))
-        atexit.register(shutil.rmtree, _own[0], ignore_errors=True)
-    return f"file://{_own[0]}"
-
-
-def new_path(spark: SparkSession, label: str) -> str:
-    return f"{shared_folder(spark)}/{label}-{uuid.uuid4().hex}"
-
-
-def staged(frame: DataFrame, label: str) -> DataFrame:
-    """Write the frame once and return a reader of what was written.
-
-    Later jobs start from the files, so a lost executor costs a reread and never the steps before.
-    """
-    spark = frame.sparkSession
-    path = new_path(spark, label)
-    frame.write.parquet(path)
-    return spark.read.schema(frame.schema).parquet(path)
-
-
-def drop(spark: SparkSession, frame_or_path) -> None:
-    """Remove a staged table that nothing reads any more."""
-    paths = [frame_or_path] if isinstance(frame_or_path, str) else {f.rpartition("/")[0] for f in frame_or_path.inputFiles()}
-    for path in paths:
-        target = spark._jvm.org.apache.hadoop.fs.Path(path)
-        target.getFileSystem(spark._jsc.hadoopConfiguration()).delete(target, True)
+__all__ = ["drop", "new_path", "shared_folder", "staged"]
