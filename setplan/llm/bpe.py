@@ -145,7 +145,7 @@ def _packed(ids: list[int]) -> bytes:
 class Encoder(dict):
     """Chunk -> its ids as little-endian unsigned 32-bit integers; about ``most`` chunks are kept."""
 
-    def __init__(self, path: str, leaf: int = 1024, most: int = 800_000):
+    def __init__(self, path: str, leaf: int = 1024, most: int = 300_000):
         super().__init__()
         self.tokenizer, self.leaf, self.most = open_tokenizer(path), leaf, most
         rules = json.loads(self.tokenizer.to_str())
@@ -193,7 +193,7 @@ _open: dict[tuple, Encoder] = {}
 
 
 def encoder(path: str) -> Encoder:
-    """One per worker process and vocabulary file."""
+    """One per worker process and vocabulary file.  A task clears it at its end, as workers go on to other operators."""
     if path not in _open:
         _open[path] = Encoder(path)
     return _open[path]
@@ -228,6 +228,7 @@ def encode(docs: DataFrame, path: str, text: str = "text", out: str = "ids") ->
             ids = pa.array([np.frombuffer(enc.packed(t), "<u4").astype(np.int32) for t in strings(batch, text)], pa.list_(pa.int32()))
             kept = batch.drop_columns([out]) if out in batch.schema.names else batch
             yield pa.RecordBatch.from_arrays([*kept.columns, ids], [*kept.schema.names, out])
+        enc.clear()
 
     return docs.mapInArrow(run, schema)
 
@@ -263,5 +264,6 @@ def round_trip_digests(docs: DataFrame, path: str) -> DataFrame:
                 [batch.column(0), pa.array(sizes, pa.int64()), pa.array(of_ids, pa.string()), pa.array(of_text, pa.string())],
                 ["doc_id", "n_tokens", "ids_sha256", "decoded_sha256"],
             )
+        enc.clear()
 
     return docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").mapInArrow(run, "doc_id long, n_tokens long, ids_sha256 string, decoded_sha256 string")

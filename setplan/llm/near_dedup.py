@@ -42,7 +42,7 @@ class _Words(dict):
     def __missing__(self, word: bytes) -> int:
         import xxhash
 
-        if len(self) > 500_000:
+        if len(self) > 200_000:
             self.clear()
         found = self[word] = xxhash.xxh3_64_intdigest(word)
         return found
@@ -51,6 +51,11 @@ class _Words(dict):
 _words = _Words()
 
 
+def forget_words() -> None:
+    """At a task's end, as workers go on to other operators."""
+    _words.clear()
+
+
 def shingles(text: str | None, size: int = 4) -> np.ndarray:
     """The sorted 64-bit hashes of a text's distinct shingles; A-Z are lower-cased."""
     words = (text or "").encode().lower().split()
@@ -106,6 +111,7 @@ def _sign(docs: DataFrame, size: int, bands: int, rows: int) -> DataFrame:
                 keys.append(band_keys(signature(found, bands * rows), bands, rows).view(np.int64) if len(found) else [])
             arrays = [batch.column(0), batch.column(1), pa.array(nodes, pa.binary()), pa.array(counts, pa.int64()), pa.array(keys, pa.list_(pa.int64()))]
             yield pa.RecordBatch.from_arrays(arrays, ["doc_id", "text_key", "node", "n_shingles", "keys"])
+        forget_words()
 
     return docs.mapInArrow(run, schema)
 
@@ -119,6 +125,7 @@ def _sets(docs: DataFrame, size: int) -> DataFrame:
                 found = [shingles(t.as_py(), size) for t in batch.column(0).slice(start, 256)]
                 nodes = [hashlib.blake2b(x.tobytes(), digest_size=16).digest() for x in found]
                 yield pa.RecordBatch.from_arrays([pa.array(nodes, pa.binary()), pa.array([x.view(np.int64) for x in found], pa.list_(pa.int64()))], ["node", "elements"])
+        forget_words()
 
     return docs.mapInArrow(run, "node binary, elements array<long>")
 

@@ -77,6 +77,7 @@ def pieces(docs: DataFrame, path: str, end_id: int = 0, capacity: int = 2048) ->
             columns = list(zip(*out, strict=True)) if out else [[]] * 5
             kinds = [pa.int64(), pa.int32(), *[pa.int64()] * 3]
             yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(columns, kinds, strict=True)], ["doc_id", "piece", "start", "length", "ids_crc32"])
+        enc.clear()
 
     return docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").mapInArrow(run, _PIECES)
 

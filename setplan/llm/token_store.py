@@ -50,6 +50,7 @@ def train_dictionary(docs: DataFrame, path: str, end_id: int, id_bytes: int, sam
                 left -= len(data)
             if left <= 0:
                 break
+        enc.clear()
         try:
             found = zstandard.train_dictionary(min(size, max(1024, sum(map(len, samples)) // 8)), samples).as_bytes()
         except (zstandard.ZstdError, ValueError):
@@ -105,6 +106,7 @@ def write(docs: DataFrame, store: str, path: str, end_id: int = 1, shard_bytes:
                     ids, counts, frames, held = [], [], [], 0
         if ids:
             yield shard()
+        enc.clear()
 
     ordered = docs.repartitionByRange(F.col("doc_id").asc_nulls_first()).sortWithinPartitions(F.col("doc_id").asc_nulls_first(), "text")
     ordered.mapInArrow(pack, _SHARD).write.parquet(f"{store}/shards")
