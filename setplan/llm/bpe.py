@@ -214,6 +214,16 @@ class Decoder:
         return self.tokenizer.decode(ids, skip_special_tokens=False)
 
 
+_decoders: dict[str, Decoder] = {}
+
+
+def decoder(path: str) -> Decoder:
+    """One per worker process and vocabulary file."""
+    if path not in _decoders:
+        _decoders[path] = Decoder(path)
+    return _decoders[path]
+
+
 def strings(batch: pa.RecordBatch, name: str) -> Iterator[str | None]:
     return (x.as_py() for x in batch.column(batch.schema.get_field_index(name)))
 
@@ -238,7 +248,7 @@ def decode(frame: DataFrame, path: str, ids: str = "ids", out: str = "decoded")
     schema = frame.drop(out).withColumn(out, F.lit("").cast("string")).schema
 
     def run(batches):
-        dec = Decoder(path)
+        dec = decoder(path)
         for batch in batches:
             texts = pa.array([dec.text(x or []) for x in strings(batch, ids)], pa.string())
             kept = batch.drop_columns([out]) if out in batch.schema.names else batch
@@ -251,7 +261,7 @@ def round_trip_digests(docs: DataFrame, path: str) -> DataFrame:
     """Per document: number of ids, digest of the ids and digest of what they decode to."""
 
     def run(batches):
-        enc, dec = encoder(path), Decoder(path)
+        enc, dec = encoder(path), decoder(path)
         decimal = [b"%d" % i for i in range(enc.tokenizer.get_vocab_size(with_added_tokens=True))]
         for batch in batches:
             sizes, of_ids, of_text = [], [], []

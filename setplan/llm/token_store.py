@@ -3,8 +3,8 @@
 Layout of a store (a folder that Spark writes):
 
 * ``dictionary``: one row with the zstandard dictionary, its SHA-256 and the bytes per id;
-* ``shards``: rows in ascending document order.  A shard has the dictionary's hash, the documents'
-  ids, the offset index (document i's frame is payload[offset[i]:offset[i+1]]), the token counts and the payload.
+* ``shards``: rows in ascending document order.  A shard has the number of
+  tokens before it in its range partition, the dictionary's hash, the documents' ids, the offset index (document i's frame is payload[offset[i]:offset[i+1]]), the token counts and the payload.
 
 A document is one zstandard frame over its little-endian ids (2 bytes each where the vocabulary allows,
 else 4), so a short document is read by decompressing its own frame only.  The dictionary is fitted on a
@@ -28,7 +28,7 @@ from pyspark.sql import DataFrame, SparkSession, functions as F
 
 from .bpe import encoder
 
-_SHARD = "part long, shard long, dictionary_sha256 string, id_bytes int, doc_ids array<long>, offsets array<long>, counts array<long>, payload binary"
+_SHARD = "part long, shard long, before long, dictionary_sha256 string, id_bytes int, doc_ids array<long>, offsets array<long>, counts array<long>, payload binary"
 
 
 def _ids(packed: bytes, end_id: int) -> np.ndarray:
@@ -86,12 +86,12 @@ def write(docs: DataFrame, store: str, path: str, end_id: int = 1, shard_bytes:
 
     def pack(batches):
         enc, pressed, part, number = encoder(path), _compressor(dictionary), TaskContext.get().partitionId(), itertools.count()
-        ids, counts, frames, held = [], [], [], 0
+        ids, counts, frames, held, before = [], [], [], 0, 0
 
         def shard():
             offsets = np.cumsum([0, *map(len, frames)])
-            columns = [[part], [next(number)], [digest], [id_bytes], [ids], [offsets], [counts], [b"".join(frames)]]
-            kinds = [pa.int64(), pa.int64(), pa.string(), pa.int32(), pa.list_(pa.int64()), pa.list_(pa.int64()), pa.list_(pa.int64()), pa.binary()]
+            columns = [[part], [next(number)], [before], [digest], [id_bytes], [ids], [offsets], [counts], [b"".join(frames)]]
+            kinds = [pa.int64(), pa.int64(), pa.int64(), pa.string(), pa.int32(), pa.list_(pa.int64()), pa.list_(pa.int64()), pa.list_(pa.int64()), pa.binary()]
             return pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(columns, kinds, strict=True)], [x.split()[0] for x in _SHARD.split(", ")])
 
         for batch in batches:
@@ -103,6 +103,7 @@ def write(docs: DataFrame, store: str, path: str, end_id: int = 1, shard_bytes:
                 held += len(frames[-1])
                 if held >= shard_bytes:
                     yield shard()
+                    before += sum(counts)
                     ids, counts, frames, held = [], [], [], 0
         if ids:
             yield shard()
@@ -122,7 +123,8 @@ def open_store(spark: SparkSession, store: str) -> tuple[DataFrame, bytes]:
 
 
 def _documents(batch: pa.RecordBatch, opened, digest: str) -> Iterator[tuple[dict, int, int | None, np.ndarray]]:
-    for row in batch.to_pylist():
+    for k in range(batch.num_rows):
+        row = batch.slice(k, 1).to_pylist()[0]
         if row["dictionary_sha256"] != digest:
             raise ValueError("a shard names another dictionary")
         for i, doc in enumerate(row["doc_ids"]):
@@ -138,7 +140,8 @@ def read_ids(spark: SparkSession, store: str, doc_ids: list[int]) -> DataFrame:
     def pick(batches):
         opened, keep = _decompressor(dictionary), set(wanted)
         for batch in batches:
-            for row in batch.to_pylist():
+            for k in range(batch.num_rows):
+                row = batch.slice(k, 1).to_pylist()[0]
                 for i, doc in enumerate(row["doc_ids"]):
                     if doc in keep:
                         frame = row["payload"][row["offsets"][i] : row["offsets"][i + 1]]
@@ -152,11 +155,10 @@ def summarize(spark: SparkSession, store: str) -> DataFrame:
     """Per document, from the files: doc_id, start, n_tokens, ids_crc32 and compressed bytes."""
     shards, dictionary = open_store(spark, store)
     digest = hashlib.sha256(dictionary).hexdigest()
-    # One small row per shard; the driver gets one row per range partition.
-    sizes = shards.select("part", "shard", F.aggregate("counts", F.lit(0).cast("long"), lambda a, x: a + x).alias("tokens"))
-    totals = sizes.groupBy("part").agg(F.sum("tokens").alias("tokens")).orderBy("part").collect()
+    # The driver gets one row per range partition.
+    tokens = F.aggregate("counts", F.lit(0).cast("long"), lambda a, x: a + x)
+    totals = shards.groupBy("part").agg(F.sum(tokens).alias("tokens")).orderBy("part").collect()
     starts = dict(zip((r["part"] for r in totals), itertools.accumulate((r["tokens"] for r in totals), initial=0)))
-    within = sizes.withColumn("before", F.sum("tokens").over(_before())).select("part", "shard", F.coalesce("before", F.lit(0)).alias("before"))
 
     def read(batches):
         opened = _decompressor(dictionary)
@@ -170,10 +172,5 @@ def summarize(spark: SparkSession, store: str) -> DataFrame:
             columns = list(zip(*out, strict=True)) if out else [[]] * 5
             yield pa.RecordBatch.from_arrays([pa.array(c, pa.int64()) for c in columns], ["doc_id", "start", "n_tokens", "ids_crc32", "stored_bytes"])
 
-    return shards.join(within, ["part", "shard"]).mapInArrow(read, "doc_id long, start long, n_tokens long, ids_crc32 long, stored_bytes long")
+    return shards.mapInArrow(read, "doc_id long, start long, n_tokens long, ids_crc32 long, stored_bytes long")
 
-
-def _before():
-    from pyspark.sql import Window
-
-    return Window.partitionBy("part").orderBy("shard").rowsBetween(Window.unboundedPreceding, -1)
