@@ -24,10 +24,11 @@ def from_record(rows: DataFrame, attributes: dict[str, Column]) -> DataFrame:
     return rows.select("dataset", F.array_sort(F.filter(items, lambda x: x.isNotNull())).alias("items"))
 
 
-def from_text(rows: DataFrame, text: str = "text") -> DataFrame:
-    """One transaction per document: its distinct runs of 2 to 12 letters a-z, lower-cased."""
-    runs = F.regexp_extract_all(F.lower(F.coalesce(text, F.lit(""))), F.lit("[a-z]+"), F.lit(0))
-    words = F.filter(runs, lambda x: F.length(x).between(2, 12))
+def from_text(rows: DataFrame, text: str = "text", lengths: tuple[int, int] | None = (2, 12)) -> DataFrame:
+    """One transaction per document: its distinct runs of letters a-z, lower-cased; of 2 to 12 letters, or of any length for None."""
+    words = F.regexp_extract_all(F.lower(F.coalesce(text, F.lit(""))), F.lit("[a-z]+"), F.lit(0))
+    if lengths:
+        words = F.filter(words, lambda x: F.length(x).between(*lengths))
     return rows.select("dataset", F.array_sort(F.array_distinct(words)).alias("items")).where(F.size("items") > 0)
 
 
@@ -88,8 +89,8 @@ def _skew(spark, d):
     })
 
 
-def _lang(spark, d):
-    return from_text(load(spark, d, "documents").select(F.col("lang").alias("dataset"), "text"))
+def _lang(spark, d, lengths=(2, 12)):
+    return from_text(load(spark, d, "documents").select(F.col("lang").alias("dataset"), "text"), lengths=lengths)
 
 
 def perturb(rows: DataFrame, item: str, tid: str, seed: int, variant: int, n_items: int) -> DataFrame:
@@ -117,7 +118,7 @@ def _perturbed(spark, d):
 
 FAMILIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "toy": lambda spark, d: toy(spark), "basket_year": _year, "event_week": _week, "name_region": _region, "segment_names": _segment,
-    "record_priority": _priority, "record_skew": _skew, "doc_lang": _lang, "perturbed_9": _perturbed,
+    "record_priority": _priority, "record_skew": _skew, "doc_lang": _lang, "doc_words": lambda spark, d: _lang(spark, d, None), "perturbed_9": _perturbed,
 }
 
 
