@@ -10,8 +10,8 @@ from setplan.llm import boosting, decision_list, exact_dedup, near_dedup, packin
 from setplan.llm.scratch import staged
 
 Stage = Callable[[SparkSession, DataFrame, str], DataFrame]
-#: A document is rejected by the classifier below this score.
-CLASSIFIER_REJECTS_BELOW = 0.5
+#: A document is rejected by the classifier below this score: where its own verdict is 0.
+CLASSIFIER_REJECTS_BELOW = boosting.PREDICT_AT
 
 
 def _labels(spark: SparkSession, sf_dir: str) -> DataFrame:
