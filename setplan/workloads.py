@@ -2,12 +2,14 @@
 
 from __future__ import annotations
 
+import hashlib
 import itertools
 import time
-from collections.abc import Iterator
+from collections.abc import Callable, Iterable, Iterator
 from dataclasses import dataclass
 from fractions import Fraction
 
+import pyarrow as pa
 from pyspark.sql import DataFrame
 
 from .catalog import Catalog, profiles
@@ -102,21 +104,28 @@ def regression(catalog: Catalog, runs: list[dict] | None = None) -> RegressionCo
 PLANNERS = {"naive": ("naive", 0), "greedy_simple": ("greedy", 0), "greedy_fitted": ("greedy", 0), "bounded_row": ("bounded", 3), "dynamic_row": ("dynamic", 3)}
 
 
-def run_group(catalog: Catalog, group: str, asked: list[Question], planners: dict | None = None, fitted: RegressionCost | None = None, max_len: int = 4, shared_scan: bool = True) -> list[dict]:
-    """Timing rows: workload, query_id, template, planner, plan_s, run_s, est_cost, calls, answers."""
+def answer_digest(answers: pa.Table) -> str:
+    """A digest of the itemsets and their supports, whatever their order."""
+    names = sorted(answers.column_names)
+    lines = sorted(repr([row[c] for c in names]) for row in answers.to_pylist())
+    return hashlib.sha256("\n".join([repr(names), *lines]).encode()).hexdigest()
+
+
+def run_group(catalog: Catalog, group: str, asked: list[Question], planners: dict | None = None, fitted: RegressionCost | None = None, max_len: int = 99, shared_scan: bool = True) -> list[dict]:
+    """Timing rows: workload, query_id, template, planner, plan_s, run_s, est_cost, calls, answers, and a digest of the answer set."""
     out = []
     for q in asked:
         for name, (planner, granularity) in (planners or PLANNERS).items():
             cost = InverseSupportCost() if name == "greedy_simple" or fitted is None else fitted
             note: dict = {}
             began = time.perf_counter()
-            answers = ask(catalog, q.condition, planner, granularity or 3, cost, max_len=max_len, note=note, shared_scan=shared_scan).count()
-            run = note["run"]
+            answers = ask(catalog, q.condition, planner, granularity or 3, cost, max_len=max_len, note=note, shared_scan=shared_scan).toArrow()  # the answer itself
+            run_s, run = time.perf_counter() - began, note["run"]
             seeds, refines = note["plan"].op_counts()
             out.append({
-                "workload": group, "query_id": q.number, "template": q.template, "planner": name, "plan_s": note["plan_s"], "run_s": time.perf_counter() - began,
+                "workload": group, "query_id": q.number, "template": q.template, "planner": name, "plan_s": note["plan_s"], "run_s": run_s,
                 "mine_s": run.seconds, "est_cost": float(note["est_cost"]), "seeds": seeds, "refines": refines,
-                "candidates": sum(x["candidates"] for x in run.log), "answers": answers,
+                "candidates": sum(x["candidates"] for x in run.log), "answers": answers.num_rows, "digest": answer_digest(answers),
             })
     return out
 
@@ -133,5 +142,17 @@ def planning_rows(group: str, n: int, cost=None, granularities=(1, 2, 3), max_se
     return out
 
 
+def run_all(catalog_of: Callable[[str], Catalog], groups: Iterable[str] | None = None, n: int = 60) -> list[dict]:
+    """Timing rows of every group's questions under every planner; the fitted cost is fitted on the group's own family."""
+    out, fitted = [], {}
+    for group in groups or GROUPS:
+        family = GROUPS[group][0]
+        catalog = catalog_of(family)
+        if family not in fitted:
+            fitted[family] = regression(catalog)
+        out += run_group(catalog, group, group_questions(group, n), fitted=fitted[family])
+    return out
+
+
 def timing_frame(spark, rows: list[dict]) -> DataFrame:
     return spark.createDataFrame(rows)
