@@ -130,8 +130,8 @@ def run_group(catalog: Catalog, group: str, asked: list[Question], planners: dic
     return out
 
 
-def planning_rows(group: str, n: int, cost=None, granularities=(1, 2, 3), max_seconds: float = 5.0) -> list[dict]:
-    """Planning times of every planner; no data is touched."""
+def planning_rows(group: str, n: int = 60, cost=None, granularities=(1, 2, 3), max_seconds: float = 60.0) -> list[dict]:
+    """Planning times of every planner under the planner's own budget; no data is touched.  ``fallback`` tells a coarser planner's plan."""
     out = []
     for q in group_questions(group, n):
         grid = CoverGrid.of(relax(q.condition))

@@ -34,3 +34,20 @@ def test_times_cover_the_workloads(spark, asked):
     assert {r["queries"] for r in got.values()} == {60}
     row = got["baskets_6", "bounded_row"]
     assert (row["seconds"], row["mean_speedup"], row["s1_4x"], row["share_better"]) == (2.0, 4.0, 60, 1.0)
+
+
+def test_plan_times_keep_fallbacks_apart(spark, monkeypatch):
+    asked = []
+
+    def rows(group, n=60, cost=None, granularities=(1, 2, 3), max_seconds=60.0):
+        asked.append((group, n, max_seconds))
+        at = {"workload": group, "planner": "bounded", "granularity": 1, "cells": 9}
+        return [
+            at | {"query_id": 0, "plan_s": 1.0, "states": 10, "calls": 4, "fallback": ""}, at | {"query_id": 1, "plan_s": 3.0, "states": 30, "calls": 6, "fallback": ""},
+            at | {"query_id": 2, "plan_s": 60.5, "states": 2, "calls": 1, "fallback": "granularity 1 over budget"},
+        ]
+
+    monkeypatch.setattr(workloads, "planning_rows", rows)
+    got = registry.queries()["meas_plan_times"](spark, "").collect()
+    assert asked == [(g, 60, 60.0) for g in workloads.GROUPS]
+    assert {(r["queries"], r["plan_s"], r["states"], r["calls"], r["fallbacks"], r["fallback_s"]) for r in got} == {(3, 2.0, 20.0, 5.0, 1, 60.5)}
