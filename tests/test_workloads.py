@@ -1,5 +1,6 @@
 """The measures over the workloads ask everything: every group, question and planner, nothing cut by length."""
 
+import pyarrow as pa
 import pytest
 
 from setplan import registry, workloads
@@ -51,3 +52,15 @@ def test_plan_times_keep_fallbacks_apart(spark, monkeypatch):
     got = registry.queries()["meas_plan_times"](spark, "").collect()
     assert asked == [(g, 60, 60.0) for g in workloads.GROUPS]
     assert {(r["queries"], r["plan_s"], r["states"], r["calls"], r["fallbacks"], r["fallback_s"]) for r in got} == {(3, 2.0, 20.0, 5.0, 1, 60.5)}
+
+
+def test_equal_answers_ask_everything_and_compare_sets(spark, asked):
+    got = {(r["workload"], r["query_id"]): r["equal"] for r in registry.queries()["meas_equal_answers_all"](spark, "").collect()}
+    assert whole(asked) and len(got) == 240
+    assert [k for k, v in got.items() if not v] == [("baskets_6", 59)]  # as many answers, but others
+
+
+def test_digest_sees_the_itemsets_not_their_order():
+    table = lambda *rows: pa.table({"itemset": [r[0] for r in rows], "supp_a": [r[1] for r in rows]})
+    assert workloads.answer_digest(table(("x", 0.5), ("y", 0.2))) == workloads.answer_digest(table(("y", 0.2), ("x", 0.5)))
+    assert len({workloads.answer_digest(t) for t in (table(("x", 0.5)), table(("y", 0.5)), table(("x", 0.4)))}) == 3
