@@ -86,7 +86,7 @@ def group_questions(group: str, n: int = 60) -> list[Question]:
     return questions(list("abcd" if family == "record_skew" else "abcdefghi"), n, use, supports, seed=1 + list(GROUPS).index(group))
 
 
-def collect_runs(catalog: Catalog, supports: tuple[str, ...] = ("0.5", "0.4", "0.3", "0.2"), max_len: int = 4) -> list[dict]:
+def collect_runs(catalog: Catalog, supports: tuple[str, ...] = ("0.5", "0.4", "0.3", "0.2"), max_len: int = 99) -> list[dict]:
     """Timed unrestricted calls: what the regression is fitted on."""
     out = []
     for d in sorted(catalog.sizes):

@@ -4,6 +4,7 @@ import pyarrow as pa
 import pytest
 
 from setplan import registry, workloads
+from setplan.catalog import Catalog
 
 
 @pytest.fixture
@@ -64,3 +65,8 @@ def test_digest_sees_the_itemsets_not_their_order():
     table = lambda *rows: pa.table({"itemset": [r[0] for r in rows], "supp_a": [r[1] for r in rows]})
     assert workloads.answer_digest(table(("x", 0.5), ("y", 0.2))) == workloads.answer_digest(table(("y", 0.2), ("x", 0.5)))
     assert len({workloads.answer_digest(t) for t in (table(("x", 0.5)), table(("y", 0.5)), table(("x", 0.4)))}) == 3
+
+
+def test_training_runs_time_whole_calls(spark):
+    cat = Catalog.of(spark.createDataFrame([("a", list("vwxyz"))] * 3, "dataset string, items array<string>"))
+    assert {r["itemsets"] for r in workloads.collect_runs(cat)} == {31}
