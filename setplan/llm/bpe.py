@@ -1,13 +1,15 @@
 """BPE encoding and decoding with the tokenizers library.
 
-A text is cut into chunks wherever a cut cannot change its tokens (in front of white space), and each
-distinct chunk is encoded once per worker.  A chunk without such a place that is longer than ``leaf``
-is encoded by tree concatenation: its pieces are encoded in parallel, then neighbours are joined in a
-binary tree.  At each join a window of tokens around the seam is encoded anew, and grows until its
-tokens, their spans and their word starts agree with both sides.
-
-Defined results: null text counts as empty; an empty text has no ids; rows are independent, so ties,
-repeated rows, null ids and extra columns pass through unchanged.
+Tree concatenation: a text longer than ``leaf`` is halved until no piece is longer; the pieces are encoded on
+their own, all in one batch, and neighbours are joined in a binary tree.  At each join a window around the seam
+is encoded anew, and grows until its tokens and their spans agree with both sides.  Pieces and short texts are
+encoded through a cache of chunks: a chunk starts in front of white space, where a cut cannot change a token, and
+each distinct one is encoded once per task.  Runs without white space that are longer than a piece, and texts that
+need Unicode normalisation, are joined token by token; normalisation comes first and sees the whole text.
+
+Defined results: null text counts as empty; an empty text has no ids; a text may be as long as a row can be, as
+trees hold one row's tokens only; rows are independent, so ties, repeated rows, null ids and extra columns pass
+through unchanged; an empty table gives an empty result.
 """
 
 from __future__ import annotations
@@ -17,7 +19,7 @@ import itertools
 import json
 import re
 import struct
-from collections.abc import Iterator
+from collections.abc import Callable, Iterator
 
 import numpy as np
 import pyarrow as pa
@@ -26,6 +28,13 @@ from pyspark.sql import DataFrame, functions as F
 _WITH_SPACE = re.compile(r"\s*\S+|\s+")
 #: White space to Python's split() but not to the tokenizers' patterns.
 _ODD = re.compile("[\x1c-\x1f]")
+#: White space in front of a space, which then does not start a chunk.
+_SPACE_BEHIND, _ASCII_BEHIND = re.compile(r"\s "), [f"{c} " for c in " \n\t\r\x0b\x0c"]
+
+
+def _space_behind(text: str) -> bool:
+    return any(x in text for x in _ASCII_BEHIND) or (not text.isascii() and _SPACE_BEHIND.search(text) is not None)
+
 AGREE = 3
 GUARD = 2
 
@@ -98,37 +107,102 @@ def _join(tokenizer, text: str, left: _Node, right: _Node, window: int) -> _Node
         window *= 2
 
 
-def tree_encode(tokenizer, text: str, leaf: int = 1024, window: int = 16) -> list[int]:
+class Rules:
+    """A vocabulary file: the library's tokenizer, and what this module knows about its rules.
+
+    ``style`` names the normaliser and word pattern if they are ones that cut a text at white space and keep no state
+    across words (compared whole with the fixed values below); for any other file it is None, and whole texts go to the library.
+    """
+
+    def __init__(self, path: str):
+        from tokenizers import Tokenizer
+
+        self.tokenizer = open_tokenizer(path)
+        rules = json.loads(self.tokenizer.to_str())
+        added = rules["added_tokens"]
+        plain = all(not (t["single_word"] or t["lstrip"] or t["rstrip"] or t["normalized"]) and not t["content"].isspace() for t in added)
+        word_end = bool(rules["model"].get("end_of_word_suffix"))
+        known = rules["model"]["type"] == "BPE" and not any(rules["model"].get(k) for k in ("dropout", "unk_token", "byte_fallback", "ignore_merges", "continuing_subword_prefix"))
+        self.style = None
+        if plain and known and rules.get("post_processor") is None:
+            self.style = next((k for k, v in _STYLES.items() if (rules["normalizer"], rules["pre_tokenizer"]) == v and (k == "word") == word_end), None)
+        self.added = {t["content"]: t["id"] for t in added}
+        self.find_added = re.compile("|".join(map(re.escape, sorted(self.added, key=len, reverse=True))) or r"(?!)")
+        #: The same words and merges on text that is normalised already and holds no added token.
+        self.bare = Tokenizer.from_str(json.dumps(rules | {"normalizer": None, "added_tokens": [], "truncation": None, "padding": None}))
+
+    def normal(self, text: str) -> str:
+        return self.tokenizer.normalizer.normalize_str(text) if self.tokenizer.normalizer else text
+
+    def parts(self, text: str) -> Iterator[tuple[int | None, str]]:
+        """(id, "") of an added token, or (None, text) of what stands between two."""
+        at = 0
+        for m in self.find_added.finditer(text):
+            if m.start() > at:
+                yield None, text[at : m.start()]
+            yield self.added[m[0]], ""
+            at = m.end()
+        if at < len(text):
+            yield None, text[at:]
+
+
+_rules: dict[str, Rules] = {}
+
+
+def rules_of(path: str) -> Rules:
+    """One per worker process and vocabulary file."""
+    if path not in _rules:
+        _rules[path] = Rules(path)
+    return _rules[path]
+
+
+def tree_encode(rules: Rules, text: str, leaf: int = 1024, window: int = 16) -> list[int]:
     """Ids of the whole text, from pieces of at most ``leaf`` characters joined in a binary tree.
 
-    The vocabulary's added tokens are taken out of a text before anything else, so they bound the trees.
+    Added tokens are taken out first, as the library does, and the text between two is normalised as a whole before it
+    is cut: composition, reordering of marks and letter case never see a cut.
     """
-    if len(text) <= leaf:
-        return tokenizer.encode(text, add_special_tokens=False).ids
-    added = [t.content for t in tokenizer.get_added_tokens_decoder().values()]
+    if len(text) <= leaf or not rules.style:
+        return rules.tokenizer.encode(text, add_special_tokens=False).ids
     out: list[int] = []
-    for part in re.split("(" + "|".join(map(re.escape, sorted(added, key=len, reverse=True))) + ")", text) if added else [text]:
-        if part:
-            out += tokenizer.encode(part, add_special_tokens=False).ids if len(part) <= leaf else _tree(tokenizer, part, leaf, window)
+    for token, part in rules.parts(text):
+        out += [token] if token is not None else _tree(rules.bare, rules.normal(part), leaf, window)
     return out
 
 
-def _tree(tokenizer, text: str, leaf: int, window: int) -> list[int]:
+def _halves(n: int, leaf: int) -> list[tuple[int, int]]:
+    """Spans of a text of n characters, halved until none is longer than ``leaf``."""
     parts = 1
-    while len(text) > leaf * parts:
+    while n > leaf * parts:
         parts *= 2
-    cuts = sorted({len(text) * i // parts for i in range(parts + 1)})
-    spans = list(itertools.pairwise(cuts))
-    leaves = tokenizer.encode_batch([text[a:b] for a, b in spans], add_special_tokens=False)
+    return list(itertools.pairwise(sorted({n * i // parts for i in range(parts + 1)})))
+
+
+def _tree(bare, text: str, leaf: int, window: int) -> list[int]:
+    if not text:
+        return []
+    spans = _halves(len(text), leaf)
+    leaves = bare.encode_batch([text[a:b] for a, b in spans], add_special_tokens=False)
     nodes = [_node(a, b, e) for (a, b), e in zip(spans, leaves, strict=True)]
     while len(nodes) > 1:
-        nodes = [_join(tokenizer, text, *nodes[i : i + 2], window) if i + 1 < len(nodes) else nodes[i] for i in range(0, len(nodes), 2)]
+        nodes = [_join(bare, text, *nodes[i : i + 2], window) if i + 1 < len(nodes) else nodes[i] for i in range(0, len(nodes), 2)]
     return [mark[0] for mark in nodes[0].marks]
 
 
-#: Chunks of these characters need no Unicode normalisation and have one lower-case form per letter.
-_EASY = re.compile(r"[\t\n\r\x20-;=-\x7eÀ-ÖØ-öø-ÿ]*").fullmatch  # without "<", which starts every added token
-#: The vocabularies' own word patterns, for easy chunks.
+#: The normalisers and word patterns of the two public vocabularies.
+_STYLES = {
+    "word": (
+        {"type": "Sequence", "normalizers": [{"type": "NFC"}, {"type": "Replace", "pattern": {"Regex": "\\s+"}, "content": " "}, {"type": "Lowercase"}]},
+        {"type": "Sequence", "pretokenizers": [
+            {"type": "Split", "pattern": {"Regex": "'s|'t|'re|'ve|'m|'ll|'d|[\\p{L}]+|[\\p{N}]|[^\\s\\p{L}\\p{N}]+"}, "behavior": "Removed", "invert": True},
+            {"type": "ByteLevel", "add_prefix_space": False, "trim_offsets": True, "use_regex": False},
+        ]},
+    ),
+    "byte": (None, {"type": "ByteLevel", "add_prefix_space": False, "trim_offsets": True, "use_regex": True}),
+}
+#: Texts of these characters need no Unicode normalisation and have one lower-case form per letter.
+_EASY = re.compile(r"[\t\n\r\x20-\x7eÀ-ÖØ-öø-ÿ]*").fullmatch
+#: Those patterns on easy text.
 _PIECES = {
     "word": re.compile(r"'s|'t|'re|'ve|'m|'ll|'d|[a-zß-öø-ÿ]+|[0-9]|[^\sa-z0-9ß-öø-ÿ]+").findall,
     "byte": re.compile(r"'s|'t|'re|'ve|'m|'ll|'d| ?[A-Za-zÀ-ÖØ-öø-ÿ]+| ?[0-9]+| ?[^\sA-Za-z0-9À-ÖØ-öø-ÿ]+|\s+(?!\S)|\s+").findall,
@@ -136,57 +210,142 @@ _PIECES = {
 _shown = [*range(33, 127), *range(161, 173), *range(174, 256)]
 #: Byte -> the printable character that stands for it in byte-level vocabularies.
 _BYTE_LEVEL = {b: b for b in _shown} | {b: 256 + i for i, b in enumerate(x for x in range(256) if x not in _shown)}
+#: Chunks longer than this are not kept.
+_LONG = 64
 
 
 def _packed(ids: list[int]) -> bytes:
     return struct.pack(f"<{len(ids)}I", *ids)
 
 
-class Encoder(dict):
-    """Chunk -> its ids as little-endian unsigned 32-bit integers; about ``most`` chunks are kept."""
+class _Cache(dict):
+    """Key -> packed ids; what is missing is encoded, and kept unless it is long."""
 
-    def __init__(self, path: str, leaf: int = 1024, most: int = 300_000):
+    def __init__(self, encode: Callable[[str], bytes]):
         super().__init__()
-        self.tokenizer, self.leaf, self.most = open_tokenizer(path), leaf, most
-        rules = json.loads(self.tokenizer.to_str())
-        pre = json.dumps(rules["pre_tokenizer"])
-        word_end, normal = bool(rules["model"].get("end_of_word_suffix")), json.dumps(rules["normalizer"])
-        self.style = "word" if word_end and "Lowercase" in normal and '"Split"' in pre else "byte" if '"use_regex": true' in pre and normal == "null" else None
-        if not all(t.content.startswith("<") for t in self.tokenizer.get_added_tokens_decoder().values()):
-            self.style = None
-        self.keeps_space = not word_end
-        self.model, self.cut = self.tokenizer.model, _PIECES.get(self.style)
-
-    def __missing__(self, chunk: str) -> bytes:
-        key = chunk.lower() if self.style == "word" else chunk
-        space = chunk[0] == " "
-        if self.style and len(chunk) <= self.leaf and chunk.isascii() and (chunk[1:] if space else chunk).isalpha():
-            found = self._word(f"\u0120{chunk[1:]}" if space else key) if key == chunk else self[key]  # one word of plain letters
-        elif self.style and len(chunk) <= self.leaf and _EASY(chunk):
-            cut = self.cut(key)
-            if len(cut) > 1:
-                found = b"".join(map(self.__getitem__, cut))
-            else:
-                found = self._word(chunk.encode().decode("latin-1").translate(_BYTE_LEVEL)) if key == chunk else self[key]
-        else:
-            found = np.asarray(tree_encode(self.tokenizer, chunk, self.leaf), "<u4").tobytes()
-        if len(chunk) <= 64:
-            self[chunk] = found
+        self.encode = encode
+
+    def __missing__(self, key: str) -> bytes:
+        found = self.encode(key)
+        if len(key) <= _LONG:
+            self[key] = found
         return found
 
-    def _word(self, shown: str) -> bytes:
+
+class Encoder:
+    """Encodes texts chunk by chunk; about ``most`` chunks are kept, packed as little-endian unsigned 32-bit integers."""
+
+    def __init__(self, path: str, leaf: int = 2048, most: int = 300_000):
+        self.rules, self.leaf, self.most = rules_of(path), leaf, most
+        self.tokenizer, self.style = self.rules.tokenizer, self.rules.style
+        self.tokenize, self.cut = self.tokenizer.model.tokenize, _PIECES.get(self.style)
+        self.one = [struct.pack("<I", i) for i in range(self.tokenizer.get_vocab_size(with_added_tokens=True))]
+        self.plain = _Cache(self._word_chunk if self.style == "word" else self._byte_chunk)
+        #: Byte style: what follows a space that stands behind no white space.
+        self.spaced = _Cache(lambda rest: self._byte_chunk(f" {rest}"))
+
+    def clear(self) -> None:
+        self.plain.clear()
+        self.spaced.clear()
+
+    def _model(self, shown: str) -> bytes:
         """The library's BPE model on one word as its pattern cuts it, in byte-level characters."""
-        return _packed([t.id for t in self.model.tokenize(shown)])
+        one = self.one
+        return b"".join([one[t.id] for t in self.tokenize(shown)])
+
+    def _library(self, chunk: str) -> bytes:
+        return np.asarray(tree_encode(self.rules, chunk, self.leaf), "<u4").tobytes()
+
+    def _plain(self, chunk: str) -> bool:
+        return len(chunk) <= self.leaf and _EASY(chunk) is not None and not ("<" in chunk and self.rules.find_added.search(chunk))
+
+    def _word_chunk(self, chunk: str) -> bytes:
+        key = chunk.lower()
+        if chunk.isascii() and chunk.isalpha() and len(chunk) <= self.leaf:
+            return self._model(key) if key == chunk else self.plain[key]
+        if not self._plain(chunk):
+            return self._library(chunk)
+        pieces = self.cut(key)
+        if len(pieces) == 1 and pieces[0] == chunk:
+            return self._model(chunk.encode().decode("latin-1").translate(_BYTE_LEVEL))
+        return b"".join([self.plain[p] for p in pieces])
+
+    def _byte_chunk(self, chunk: str) -> bytes:
+        if chunk[:1] == " " and chunk[1:].isalpha() and chunk.isascii() and len(chunk) <= self.leaf:
+            return self._model(f"\u0120{chunk[1:]}")
+        if not self._plain(chunk):
+            return self._library(chunk)
+        pieces = self.cut(chunk)
+        if len(pieces) == 1:
+            return self._model(chunk.encode().decode("latin-1").translate(_BYTE_LEVEL))
+        return b"".join([self.spaced[p[1:]] if p[0] == " " and len(p) > 1 and p[1] != " " else self.plain[p] for p in pieces])
 
     def packed(self, text: str | None) -> bytes:
         """The ids of a whole text, packed."""
         if not text:
             return b""
-        if _ODD.search(text):
-            return np.asarray(tree_encode(self.tokenizer, text, self.leaf), "<u4").tobytes()
-        if len(self) > self.most:
+        if not self.style or _ODD.search(text):
+            return self._library(text)
+        if len(self.plain) + len(self.spaced) > self.most:
+            self.clear()
+        if self.style == "word":
+            return b"".join(map(self.plain.__getitem__, text.split()))
+        if _space_behind(text):
+            return b"".join(map(self.plain.__getitem__, _WITH_SPACE.findall(text)))
+        first, *rest = text.split(" ")
+        return (self.plain[first] if first else b"") + b"".join(map(self.spaced.__getitem__, rest))
+
+    def tree(self, text: str | None) -> tuple[bytes, int]:
+        """The packed ids of a whole text by tree concatenation, and the number of leaves.
+
+        Every text longer than ``leaf`` is halved down to leaves.  Leaves are encoded chunk by chunk through the cache;
+        then neighbours are joined, each join encoding a window of chunks around the seam with the library, wider until
+        its outermost chunks have the tokens and the bounds that both sides gave them.  A text with an unsplit run
+        longer than a leaf, or with characters that need normalising, is joined token by token instead.
+        """
+        if not text or len(text) <= self.leaf or not self.style:
+            return (self.packed(text) if text else b""), 1
+        out, leaves = [], 0
+        for token, part in self.rules.parts(text):
+            if token is not None:
+                out.append(_packed([token]))
+                continue
+            easy = _EASY(part)
+            part = " ".join(part.lower().split()) if easy and self.style == "word" else self.rules.normal(part)
+            if not part:
+                continue
+            spans = _halves(len(part), self.leaf)
+            leaves += len(spans)
+            if easy and max(map(len, part.split()), default=0) <= self.leaf:
+                out.append(self._joined([part[a:b] for a, b in spans]))
+            else:
+                out.append(np.asarray(_tree(self.rules.bare, part, self.leaf, 16), "<u4").tobytes())
+        return b"".join(out), leaves
+
+    def _joined(self, leaves: list[str]) -> bytes:
+        if len(self.plain) + len(self.spaced) > self.most:
             self.clear()
-        return b"".join(map(self.__getitem__, _WITH_SPACE.findall(text) if self.keeps_space else text.split()))
+        cut = [s.split(" ") if self.style == "word" else _WITH_SPACE.findall(s) for s in leaves]
+        nodes = [(chunks, [self.plain[c] if c else b"" for c in chunks]) for chunks in cut]
+        while len(nodes) > 1:
+            nodes = [self._join(*nodes[i], *nodes[i + 1]) if i + 1 < len(nodes) else nodes[i] for i in range(0, len(nodes), 2)]
+        return b"".join(nodes[0][1])
+
+    def _join(self, left: list[str], left_ids: list[bytes], right: list[str], right_ids: list[bytes], width: int = 2):
+        between = " " if self.style == "word" else ""
+        while True:
+            k, m = min(width, len(left)), min(width, len(right))
+            first, last = left[-k], right[m - 1]
+            window = between.join(left[-k:]) + between.join(right[:m])
+            seen = self.rules.bare.encode(window, add_special_tokens=False)
+            ids, spans = seen.ids, seen.offsets
+            a = sum(1 for _, end in spans if end <= len(first)) if k < len(left) else 0
+            b = sum(1 for start, _ in spans if start >= len(window) - len(last)) if m < len(right) else 0
+            fits_left = k == len(left) or (_packed(ids[:a]) == left_ids[-k] and (a == len(ids) or spans[a][0] >= len(first)))
+            fits_right = m == len(right) or (_packed(ids[len(ids) - b :]) == right_ids[m - 1] and (b == len(ids) or spans[len(ids) - b - 1][1] <= len(window) - len(last)))
+            if fits_left and fits_right:
+                return [*left[:-k], window, *right[m:]], [*left_ids[:-k], _packed(ids), *right_ids[m:]]
+            width *= 2
 
 
 _open: dict[tuple, Encoder] = {}
@@ -235,7 +394,7 @@ def encode(docs: DataFrame, path: str, text: str = "text", out: str = "ids") ->
     def run(batches):
         enc = encoder(path)
         for batch in batches:
-            ids = pa.array([np.frombuffer(enc.packed(t), "<u4").astype(np.int32) for t in strings(batch, text)], pa.list_(pa.int32()))
+            ids = pa.array([np.frombuffer(enc.tree(t)[0], "<u4").astype(np.int32) for t in strings(batch, text)], pa.list_(pa.int32()))
             kept = batch.drop_columns([out]) if out in batch.schema.names else batch
             yield pa.RecordBatch.from_arrays([*kept.columns, ids], [*kept.schema.names, out])
         enc.clear()
@@ -258,22 +417,24 @@ def decode(frame: DataFrame, path: str, ids: str = "ids", out: str = "decoded")
 
 
 def round_trip_digests(docs: DataFrame, path: str) -> DataFrame:
-    """Per document: number of ids, digest of the ids and digest of what they decode to."""
+    """Per document: number of ids, digest of the ids and of what they decode to, and the leaves of its tree (1: a short text)."""
 
     def run(batches):
         enc, dec = encoder(path), decoder(path)
         decimal = [b"%d" % i for i in range(enc.tokenizer.get_vocab_size(with_added_tokens=True))]
         for batch in batches:
-            sizes, of_ids, of_text = [], [], []
+            sizes, of_ids, of_text, leaves = [], [], [], []
             for t in strings(batch, "text"):
-                ids = np.frombuffer(enc.packed(t), "<u4").tolist()
+                packed, parts = enc.tree(t)
+                ids = np.frombuffer(packed, "<u4").tolist()
+                leaves.append(parts)
                 sizes.append(len(ids))
                 of_ids.append(hashlib.sha256(b" ".join(map(decimal.__getitem__, ids))).hexdigest())
                 of_text.append(hashlib.sha256(dec.text(ids).encode()).hexdigest())
             yield pa.RecordBatch.from_arrays(
-                [batch.column(0), pa.array(sizes, pa.int64()), pa.array(of_ids, pa.string()), pa.array(of_text, pa.string())],
-                ["doc_id", "n_tokens", "ids_sha256", "decoded_sha256"],
+                [batch.column(0), pa.array(sizes, pa.int64()), pa.array(of_ids, pa.string()), pa.array(of_text, pa.string()), pa.array(leaves, pa.int64())],
+                ["doc_id", "n_tokens", "ids_sha256", "decoded_sha256", "tree_leaves"],
             )
         enc.clear()
 
-    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").mapInArrow(run, "doc_id long, n_tokens long, ids_sha256 string, decoded_sha256 string")
+    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").mapInArrow(run, "doc_id long, n_tokens long, ids_sha256 string, decoded_sha256 string, tree_leaves long")

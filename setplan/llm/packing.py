@@ -17,7 +17,7 @@ import pyarrow as pa
 from pyspark import TaskContext
 from pyspark.sql import DataFrame, functions as F
 
-from .bpe import encoder
+from .bpe import encoder, strings
 from .scratch import staged
 
 _PIECES = "doc_id long, piece int, start long, length long, ids_crc32 long"
@@ -71,8 +71,8 @@ def pieces(docs: DataFrame, path: str, end_id: int = 0, capacity: int = 2048) ->
         enc, tail = encoder(path), np.array([end_id], "<u4").tobytes()
         for batch in batches:
             out = []
-            for doc, t in zip(batch.column(0).to_pylist(), batch.column(1), strict=True):
-                data = enc.packed(t.as_py()) + tail
+            for doc, packed in zip(batch.column(0).to_pylist(), map(enc.packed, strings(batch, "text")), strict=True):
+                data = packed + tail
                 out += [(doc, k, a, n, zlib.crc32(data[4 * a : 4 * (a + n)])) for k, (a, n) in enumerate(cut(len(data) // 4, capacity))]
             columns = list(zip(*out, strict=True)) if out else [[]] * 5
             kinds = [pa.int64(), pa.int32(), *[pa.int64()] * 3]

@@ -26,7 +26,7 @@ import pyarrow as pa
 from pyspark import TaskContext
 from pyspark.sql import DataFrame, SparkSession, functions as F
 
-from .bpe import encoder
+from .bpe import encoder, strings
 
 _SHARD = "part long, shard long, before long, dictionary_sha256 string, id_bytes int, doc_ids array<long>, offsets array<long>, counts array<long>, payload binary"
 
@@ -95,8 +95,8 @@ def write(docs: DataFrame, store: str, path: str, end_id: int = 1, shard_bytes:
             return pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(columns, kinds, strict=True)], [x.split()[0] for x in _SHARD.split(", ")])
 
         for batch in batches:
-            for doc, t in zip(batch.column(0).to_pylist(), batch.column(1), strict=True):
-                data = _ids(enc.packed(t.as_py()), end_id)
+            for doc, packed in zip(batch.column(0).to_pylist(), map(enc.packed, strings(batch, "text")), strict=True):
+                data = _ids(packed, end_id)
                 frames.append(pressed.compress(data.astype(f"<u{id_bytes}").tobytes()))
                 ids.append(doc)
                 counts.append(len(data))

@@ -1,4 +1,6 @@
 import hashlib
+import json
+import random
 import zlib
 
 import numpy as np
@@ -11,7 +13,8 @@ from setplan.llm.scratch import new_path
 tokenizers = pytest.importorskip("setplan._tokenizer_assets")
 WORD, BYTE = tokenizers.path("word_bpe_49k.json"), tokenizers.path("byte_bpe_50k.json")
 OPEN = {p: (bpe.open_tokenizer(p), bpe.Encoder(p, leaf=24)) for p in (WORD, BYTE)}
-PIECES = ["a", "the", "ing", "'s", "'t", "'", "!", "!!", "é", "e\u0301", "\u0301", "Σ", "İ", " ", "\n", "\t", "  ", "\x1c", "\x85", "\xa0", "9", "ſ", "<|endoftext|>", "<|", "😀", "漢字", "\u200b", "ß", "A", "ª", "x" * 40]
+MARKS = ["\u0301", "\u0323", "\u0308", "\u030c", "\u1100", "\u1161", "\u11a8", "J", "T", "W", "\uac00", "\u0323\u0301" * 9]
+PIECES = [*MARKS, "a", "the", "ing", "'s", "'t", "'", "!", "!!", "é", "e\u0301", "\u0301", "Σ", "İ", " ", "\n", "\t", "  ", "\x1c", "\x85", "\xa0", "9", "ſ", "<|endoftext|>", "<|", "😀", "漢字", "\u200b", "ß", "A", "ª", "x" * 40]
 texts = st.lists(st.sampled_from(PIECES), max_size=120).map("".join) | st.text(max_size=80)
 
 
@@ -22,7 +25,8 @@ def test_encoding_equals_the_library(path, text):
     library, encoder = OPEN[path]
     want = library.encode(text, add_special_tokens=False).ids
     assert np.frombuffer(encoder.packed(text), "<u4").tolist() == want
-    assert bpe.tree_encode(library, text, leaf=8, window=2) == want
+    assert np.frombuffer(encoder.tree(text)[0], "<u4").tolist() == want
+    assert bpe.tree_encode(encoder.rules, text, leaf=8, window=2) == want
 
 
 @settings(max_examples=60, deadline=None)
@@ -40,6 +44,54 @@ def test_long_unsplit_text():
     assert np.frombuffer(encoder.packed(text), "<u4").tolist() == library.encode(text, add_special_tokens=False).ids
 
 
+@pytest.mark.parametrize("path", [WORD, BYTE])
+def test_composed_marks_across_cuts(path):
+    """Long runs without white space whose letters and marks compose, reorder and change case across every cut."""
+    library, _ = OPEN[path]
+    encoder, rng = bpe.Encoder(path, leaf=1024), random.Random(7)
+    for _ in range(25):
+        letters = rng.choice(["aeioujJTW\u0130\u03a3\u017f", "\uac00\ub098\u1100", "abc"])
+        text = "".join(rng.choice(letters) + "".join(rng.choices(MARKS, k=rng.choice([0, 0, 1, 2, 5]))) for _ in range(rng.randint(600, 2500)))
+        want = library.encode(text, add_special_tokens=False).ids
+        assert bpe.tree_encode(encoder.rules, text, leaf=1024) == want
+        assert np.frombuffer(encoder.packed(text), "<u4").tolist() == want
+        ids, leaves = encoder.tree(text)
+        assert np.frombuffer(ids, "<u4").tolist() == want and leaves > 1
+
+
+@pytest.mark.parametrize("path", [WORD, BYTE])
+def test_documents_go_through_the_tree(spark, sf, path):
+    library, _ = OPEN[path]
+    encoder, leaves = bpe.Encoder(path, leaf=512), []
+    for r in spark.read.parquet(f"{sf}/documents.parquet").collect():
+        ids, n = encoder.tree(r["text"])
+        assert np.frombuffer(ids, "<u4").tolist() == library.encode(r["text"] or "", add_special_tokens=False).ids
+        assert (n > 1) == (len(r["text"] or "") > 512)
+        leaves.append(n)
+    assert sum(n > 1 for n in leaves) > 100 and max(leaves) > 16
+
+
+def test_joins_that_disagree_widen_their_window():
+    """A seam inside white space or inside a word changes its neighbours' tokens."""
+    for path, text in ((BYTE, "a b" + " " * 50 + "c d\n\n\n \n e's 'll"), (WORD, "it's we'll ab''s c1234 d" * 9)):
+        library, _ = OPEN[path]
+        encoder = bpe.Encoder(path, leaf=6)
+        assert np.frombuffer(encoder.tree(text)[0], "<u4").tolist() == library.encode(text, add_special_tokens=False).ids
+
+
+def test_other_rules_go_to_the_library_whole(tmp_path):
+    """A file with another word pattern, which could hold white space, is never cut."""
+    rules = json.loads(OPEN[BYTE][0].to_str())
+    rules["pre_tokenizer"] = {"type": "Sequence", "pretokenizers": [{"type": "Split", "pattern": {"Regex": "[a-z ]+"}, "behavior": "Isolated", "invert": False}, {"type": "ByteLevel", "add_prefix_space": False, "trim_offsets": True, "use_regex": False}]}
+    path = tmp_path / "other.json"
+    path.write_text(json.dumps(rules))
+    encoder, library = bpe.Encoder(str(path), leaf=8), bpe.open_tokenizer(str(path))
+    assert encoder.style is None
+    for text in ("of the people by the people", "x" * 40, "", "A b C"):
+        want = library.encode(text, add_special_tokens=False).ids
+        assert np.frombuffer(encoder.packed(text), "<u4").tolist() == want == np.frombuffer(encoder.tree(text)[0], "<u4").tolist()
+
+
 def test_round_trip_query(spark, edge, nothing):
     library, _ = OPEN[WORD]
     rows = bpe.round_trip_digests(edge, WORD).collect()
@@ -48,7 +100,8 @@ def test_round_trip_query(spark, edge, nothing):
         ids = library.encode(r["text"] or "", add_special_tokens=False).ids
         digest = lambda s: hashlib.sha256(s.encode()).hexdigest()
         want.append((r["doc_id"], len(ids), digest(" ".join(map(str, ids))), digest(library.decode(ids, skip_special_tokens=False))))
-    assert sorted(map(repr, map(tuple, rows))) == sorted(map(repr, want))
+    assert any(r["tree_leaves"] > 1 for r in rows)
+    assert sorted(repr(tuple(r)[:4]) for r in rows) == sorted(map(repr, want))
     assert bpe.round_trip_digests(nothing, WORD).count() == 0
 
 
