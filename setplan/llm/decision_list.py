@@ -1,11 +1,13 @@
 """Quality rules: a decision list learned from labelled statistics.
 
-Sequential covering: a conjunction of thresholds is grown by information gain on one part of the labelled
-rows, pruned on the other, kept if it is precise there, and the rows it covers are removed before the next.
-The list is emitted as one ordered Spark conditional expression over the columns of ``textstats``.
-
-Defined results: null and empty texts have zero statistics and fail the base rule; with too few labels the
-list is empty and only the base rule judges; repeated rows are judged alike; extra columns are ignored.
+Sequential covering: a conjunction of thresholds is grown by information gain on some folds of the labelled
+rows, pruned and judged on the fold left out, kept if it is precise there, and the rows it covers are removed
+before the next.  The list is emitted as one ordered Spark conditional expression over the columns of ``textstats``.
+
+Defined results: null and empty texts have zero statistics and fail the base rule; a text may be as long as a row can
+be and is counted whole; with too few labels the list is empty and only the base rule judges; of equally good
+conditions the first feature's lowest threshold wins, and of rows labelled twice one label; repeated rows are judged
+alike; an empty table gives an empty result; extra columns are ignored by ``judge`` and kept by ``reject``.
 """
 
 from __future__ import annotations
@@ -15,14 +17,14 @@ from dataclasses import dataclass
 import numpy as np
 from pyspark.sql import Column, DataFrame, functions as F
 
-from .textstats import FEATURES, feature_columns, matrix, midpoints, training_counts, with_counts
+from .textstats import COUNTS, FEATURES, feature_columns, matrix, midpoints, training_counts, with_counts
 
 TRAINING_ROWS = 20_000
 
 
 @dataclass(frozen=True)
 class Rule:
-    """Rejects a document that meets every condition: (feature, '<=' or '>', threshold)."""
+    """Rejects a document that meets every condition: (feature, '<=' or '>', threshold).  Judged on rows kept out of growing."""
 
     conditions: tuple[tuple[str, str, float], ...]
     precision: float
@@ -49,58 +51,81 @@ def _covers(conditions, x: np.ndarray) -> np.ndarray:
     return out
 
 
-def _grow(x: np.ndarray, bad: np.ndarray, thresholds: list[np.ndarray], longest: int) -> list[tuple[str, str, float]]:
-    conditions, inside = [], np.ones(len(x), bool)
-    for _ in range(longest):
-        n_bad, n = bad[inside].sum(), inside.sum()
-        if n_bad == n or not n_bad:
-            break
-        before, best = np.log2(n_bad / n), (1e-9, None)
-        for f, name in enumerate(FEATURES):
-            values, hits = x[inside, f], bad[inside]
-            if not len(thresholds[f]):
-                continue
-            below, below_bad = (np.bincount(np.searchsorted(thresholds[f], values, "left"), w, len(thresholds[f]) + 1).cumsum()[:-1] for w in (None, hits))
-            for op, count, good in (("<=", below, below_bad), (">", n - below, n_bad - below_bad)):
-                gain = np.where(good > 0, good * (np.log2(np.maximum(good, 1) / np.maximum(count, 1)) - before), 0)
-                k = int(gain.argmax())
-                if gain[k] > best[0]:
-                    best = gain[k], (name, op, float(thresholds[f][k]))
-        if not best[1]:
+def _best_condition(x: np.ndarray, bad: np.ndarray, thresholds: list[np.ndarray], feature: int) -> tuple[float, tuple[str, str, float] | None]:
+    """The condition on one feature with the most information gained on bad rows, and that gain."""
+    n, n_bad, at = len(x), bad.sum(), thresholds[feature]
+    best = 1e-9, None
+    if not len(at) or not n_bad:
+        return best
+    before = np.log2(n_bad / n)
+    slots = np.searchsorted(at, x[:, feature], "left")
+    below, below_bad = (np.bincount(slots, w, len(at) + 1).cumsum()[:-1] for w in (None, bad))
+    for op, count, good in (("<=", below, below_bad), (">", n - below, n_bad - below_bad)):
+        gain = np.where(good > 0, good * (np.log2(np.maximum(good, 1) / np.maximum(count, 1)) - before), 0)
+        k = int(gain.argmax())
+        if gain[k] > best[0]:
+            best = float(gain[k]), (FEATURES[feature], op, float(at[k]))
+    return best
+
+
+def _grow(x: np.ndarray, bad: np.ndarray, thresholds: list[np.ndarray], longest: int, first: int | None = None) -> list[tuple[str, str, float]]:
+    """Conditions added one by one by information gain; the first one on feature ``first`` if given."""
+    conditions: list[tuple[str, str, float]] = []
+    while len(conditions) < longest and bad.any() and not bad.all():
+        features = [first] if first is not None and not conditions else range(len(FEATURES))
+        found = max((_best_condition(x, bad, thresholds, f) for f in features), key=lambda r: r[0])[1]
+        if found is None:
             break
-        conditions.append(best[1])
-        inside &= _covers([best[1]], x)
+        conditions.append(found)
+        inside = _covers([found], x)
+        x, bad = x[inside], bad[inside]
     return conditions
 
 
-def learn(x: np.ndarray, bad: np.ndarray, prune: np.ndarray, precise: float = 0.9, least: int = 8, longest: int = 4, most: int = 12) -> list[Rule]:
-    """Rules for rows marked bad.  ``prune``: rows kept out of growing, on which rules are cut and judged."""
+def learn(x: np.ndarray, bad: np.ndarray, fold: np.ndarray, precise: float = 0.9, least: int = 5, longest: int = 4, most: int = 12, starts: int = 6) -> list[Rule]:
+    """Rules for rows marked bad.
+
+    A round tries one candidate per starting feature, the ``starts`` most informative.  A candidate is grown once per
+    fold on the other folds and judged on that fold at every length, so all rows judge rules that never saw them; the
+    length that covers most bad rows beyond good ones wins (pruning).  Candidates with fewer than ``least`` such rows
+    or a precision under ``precise`` are passed over; the round's best is grown again on all rows, and what it covers
+    is removed.  A round without any ends the list.
+    """
     thresholds = [midpoints(c, 64) for c in x.T]
     left, rules = np.ones(len(x), bool), []
-    while len(rules) < most:
-        grow_on, judge_on = left & ~prune, left & prune
-        conditions = _grow(x[grow_on], bad[grow_on], thresholds, longest)
-        if not conditions:
+    while len(rules) < most and bad[left].any():
+        gains = [_best_condition(x[left], bad[left], thresholds, f)[0] for f in range(len(FEATURES))]
+        best = None
+        for first in np.argsort(gains, kind="stable")[::-1][:starts].tolist():
+            if gains[first] <= 1e-9:
+                continue
+            grown = [(left & (fold == k), _grow(x[left & (fold != k)], bad[left & (fold != k)], thresholds, longest, first)) for k in np.unique(fold)]
+            for length in range(1, longest + 1):
+                n = good = 0
+                for judge_on, conditions in grown:
+                    if conditions:
+                        hit = _covers(conditions[:length], x[judge_on])
+                        n, good = n + int(hit.sum()), good + int(bad[judge_on][hit].sum())
+                if n >= least and good >= precise * n and (best is None or (2 * good - n, -length) > best[0]):
+                    best = (2 * good - n, -length), first, length, good / n, n
+        if best is None:
             break
-
-        def worth(k: int) -> tuple[float, int]:
-            hit = _covers(conditions[:k], x[judge_on])
-            n, good = int(hit.sum()), int(bad[judge_on][hit].sum())
-            return (2 * good - n) / max(n, 1), -k
-
-        conditions = conditions[: max(range(1, len(conditions) + 1), key=worth)]
-        hit = _covers(conditions, x[judge_on])
-        n, good = int(hit.sum()), int(bad[judge_on][hit].sum())
-        if n < least or good < precise * n:
+        conditions = _grow(x[left], bad[left], thresholds, best[2], best[1])
+        covered = left & _covers(conditions, x)
+        if not covered.any():
             break
-        rules.append(Rule(tuple(conditions), good / n, n))
-        left &= ~_covers(conditions, x)
+        rules.append(Rule(tuple(conditions), best[3], best[4]))
+        left &= ~covered
     return rules
 
 
 def learn_from(docs: DataFrame, labels: DataFrame, most: int = TRAINING_ROWS) -> list[Rule]:
-    counts, y, ids = training_counts(docs, labels, most)
-    return learn(matrix(counts), y == 0, np.arange(len(ids)) % 3 == 0)
+    """Rules from the labelled rows that pass the base rule, as only those ever reach the list."""
+    counts, y, _ = training_counts(docs, labels, most)
+    n_words, repeats = counts[:, COUNTS.index("n_words")], counts[:, COUNTS.index("n_repeat_words")]
+    passed = (n_words >= 50) & (100 * repeats <= 50 * n_words)
+    counts, y = counts[passed], y[passed]
+    return learn(matrix(counts), y == 0, np.arange(len(y)) % 3)
 
 
 def verdict(rules: list[Rule]) -> Column:
