@@ -4,23 +4,29 @@ Words are runs of letters and digits, lower-cased; a shingle is five words.  Tex
 template contain none of them and leave at once, which loses nothing.  In the rest, windows as long as a template
 slide by an eighth of their length over the places that hold such a shingle; a window's MinHash bands meet the
 templates' bands in an equi-join, and a candidate counts if at least ``percent`` of the template's shingles stand in
-the window widened by its stride.
+the whole text, so that insertions of any length within a notice do not hide it.
 
 With 16 bands of 2 values a window at similarity 0.6 (a copy with a fifth of its shingles changed) is retrieved with
-probability 0.999, an unchanged copy (0.88 or more) with more than 1 - 1e-9.
+probability 0.999, an unchanged copy (0.88 or more) with more than 1 - 1e-9, one in two halves (0.4) with 0.94 by
+each half.
 
-Only DataFrame functions are used.  Templates are broadcast; their number and size are checked first.
+Only DataFrame functions are used.  Templates are broadcast; where they pass ``most`` (templates, shingles) they are
+scanned in groups.
 
-Defined results: a row per doc_id with the names found joined by "|", empty without one; null and empty texts
-have none; rows that share a doc_id are judged together; an empty table gives an empty result; extra columns are ignored.
+Defined results: a row per input row with the names found joined by "|", empty without one; equal texts are judged once
+and all their rows get the result, whatever their ids; null ids are kept; null and empty texts have none; a text may be
+as long as a row can be; of several templates of one license the best counts; an empty table gives an empty result;
+extra columns are ignored.
 """
 
 from __future__ import annotations
 
 from pyspark.sql import Column, DataFrame, SparkSession, functions as F
 
+from .scratch import staged
+
 SHINGLE, BANDS, VALUES = 5, 16, 2
-#: Bounds of what is broadcast.
+#: Bounds of what is broadcast at once.
 MOST_TEMPLATES, MOST_SHINGLES = 2_000, 20_000
 
 #: Public license notices.
@@ -74,41 +80,53 @@ def _windows(n: int) -> Column:
         return F.transform(F.sequence(first, last), lambda q: (q * stride).cast("int"))
 
     starts = F.array_distinct(F.flatten(F.transform("hits", over)))
-    return F.transform(starts, lambda a: F.struct(a.alias("start"), F.lit(n).alias("size"), F.lit(stride).alias("stride")))
-
-
-def scan(docs: DataFrame, templates: DataFrame, percent: int = 80, text: str = "text", key: str = "doc_id") -> DataFrame:
-    """key, licenses, n_licenses and the best containment of every document.  templates: license, text."""
+    return F.transform(starts, lambda a: F.struct(a.alias("start"), F.lit(n).alias("size")))
+
+
+def _matches(texts: DataFrame, known: DataFrame, percent: int) -> DataFrame:
+    """h1, h2, license, share of the texts that hold enough of a template.  known: license, template, hashes, parts; bounded."""
+    spark, listed = texts.sparkSession, known.collect()
+    known = spark.createDataFrame(listed, known.schema)
+    vocabulary = sorted({h for r in listed for h in r["hashes"]})
+    literal = F.array(*[F.lit(h) for h in vocabulary])
+    touched = texts.where(_bound(words(F.col("text")), lambda w: F.arrays_overlap(shingle_hashes(w), literal))).dropDuplicates(["h1", "h2"])
+    touched = staged(touched, "touched")  # a small share of all texts
+    hashed = touched.select("h1", "h2", shingle_hashes(words(F.col("text"))).alias("hashes"))
+    wanted = spark.createDataFrame([(h,) for h in vocabulary], "hash long")
+    places = hashed.select("h1", "h2", F.posexplode("hashes").alias("place", "hash")).join(F.broadcast(wanted), "hash")  # at most MOST_SHINGLES hashes are broadcast
+    hits = places.groupBy("h1", "h2").agg(F.collect_set("place").alias("hits"))  # at most the places of one text
+    windows = F.flatten(F.array(*[_windows(n) for n in sorted({len(r["hashes"]) for r in listed})]))
+    at = hashed.join(hits, ["h1", "h2"]).select("h1", "h2", "hashes", F.explode(windows).alias("w"))
+    keyed = at.select("h1", "h2", F.col("w.size").alias("size"), F.explode(_band_keys(F.slice("hashes", F.col("w.start") + 1, F.col("w.size")))).alias("band"))
+    bands = known.select("template", F.size("hashes").alias("size"), F.explode(_band_keys(F.col("hashes"))).alias("band"))
+    found = keyed.join(F.broadcast(bands), ["band", "size"]).select("h1", "h2", "template").distinct()
+    judged = found.join(touched, ["h1", "h2"]).join(F.broadcast(known.select("template", "license", "parts")), "template")
+    share = F.size(F.array_intersect("parts", shingle_texts(words(F.col("text"))))) / F.size("parts")
+    return judged.select("h1", "h2", "license", share.alias("share")).where(F.col("share") * 100 >= percent)
+
+
+def scan(docs: DataFrame, templates: DataFrame, percent: int = 80, text: str = "text", key: str = "doc_id", most: tuple[int, int] = (MOST_TEMPLATES, MOST_SHINGLES)) -> DataFrame:
+    """key, licenses, n_licenses and the best containment of every row.  templates: license, text."""
     known = templates.select("license", words(F.col("text")).alias("of")).where(F.size("of") > 0).dropDuplicates()
-    known = known.select("license", F.monotonically_increasing_id().alias("template"), shingle_hashes(F.col("of")).alias("hashes"), shingle_texts(F.col("of")).alias("parts"))
-    listed = known.collect()  # bounded by the check that follows
-    total = sum(len(r["hashes"]) for r in listed)
-    if len(listed) > MOST_TEMPLATES or total > MOST_SHINGLES:
-        raise ValueError(f"{len(listed)} templates with {total} shingles; at most {MOST_TEMPLATES} and {MOST_SHINGLES} are broadcast: scan in several calls")
-    known = docs.sparkSession.createDataFrame(listed, known.schema)
-    everything = docs.select(F.col(key).alias(key))
-    if not listed:
-        return everything.distinct().select(key, F.lit("").alias("licenses"), F.lit(0).cast("long").alias("n_licenses"), F.lit(0.0).alias("containment"))
-    vocabulary = F.array(*[F.lit(h) for h in sorted({h for r in listed for h in r["hashes"]})])
-    sizes = sorted({len(r["hashes"]) for r in listed})
-
-    touched = docs.select(F.col(key), F.col(text).cast("string").alias("text")).where(_bound(words(F.col(text)), lambda w: F.arrays_overlap(shingle_hashes(w), vocabulary)))
-    hashed = touched.select(key, words(F.col("text")).alias("of")).select(key, "of", shingle_hashes(F.col("of")).alias("hashes"))
-    hits = hashed.select(key, "of", "hashes", F.filter(F.transform("hashes", lambda h, i: F.when(F.array_contains(vocabulary, h), i)), lambda i: i.isNotNull()).alias("hits"))
-    windows = F.flatten(F.array(*[_windows(n) for n in sizes]))
-    at = hits.select(key, "of", "hashes", F.explode(windows).alias("w")).select(
-        key,
-        "w",
-        F.slice("hashes", F.col("w.start") + 1, F.col("w.size")).alias("window"),
-        F.slice("of", F.greatest(F.col("w.start") - F.col("w.stride"), F.lit(0)) + 1, F.col("w.size") + 2 * F.col("w.stride") + SHINGLE - 1).alias("near"),
-    )
-    keyed = at.select(key, "w", "near", F.explode(_band_keys(F.col("window"))).alias("band"))
-    bands = known.select("license", "template", "parts", F.size("hashes").alias("shingles"), F.explode(_band_keys(F.col("hashes"))).alias("band"))
-    found = keyed.join(F.broadcast(bands), (keyed.band == bands.band) & (F.col("w.size") == F.col("shingles")))
-    share = F.size(F.array_intersect("parts", shingle_texts(F.col("near")))) / F.size("parts")
-    matches = found.select(key, "license", share.alias("share")).where(F.col("share") * 100 >= percent).groupBy(key, "license").agg(F.max("share").alias("share"))
-    per = matches.groupBy(key).agg(F.array_join(F.array_sort(F.collect_list("license")), "|").alias("licenses"), F.count("*").alias("n_licenses"), F.max("share").alias("containment"))
-    return everything.distinct().join(per, key, "left").select(
+    known = staged(known.select("license", F.xxhash64("license", "of").alias("template"), shingle_hashes(F.col("of")).alias("hashes"), shingle_texts(F.col("of")).alias("parts")), "templates")
+    number, shingles = known.agg(F.count("*"), F.coalesce(F.sum(F.size("hashes")), F.lit(0))).first()
+    # Beyond the bounds the templates are dealt into groups, half as large as the bounds on average, and scanned group by group.
+    groups = 1 if number <= most[0] and shingles <= most[1] else 2 * max(-(-number // most[0]), -(-shingles // most[1]))
+    value = F.coalesce(F.col(text).cast("string"), F.lit(""))
+    texts = docs.select(F.col(key), F.xxhash64(value).alias("h1"), F.xxhash64(value, F.lit(1)).alias("h2"), value.alias("text"))
+    matches = None
+    for k in range(groups):
+        part = known.where(F.pmod(F.col("template"), F.lit(groups)) == k)
+        if part.isEmpty():
+            continue
+        found = staged(_matches(texts.select("h1", "h2", "text"), part, percent), "licenses")
+        matches = found if matches is None else matches.unionByName(found)
+    if matches is None:
+        return texts.select(key, F.lit("").alias("licenses"), F.lit(0).cast("long").alias("n_licenses"), F.lit(0.0).alias("containment"))
+    best = matches.groupBy("h1", "h2", "license").agg(F.max("share").alias("share"))
+    per = best.groupBy("h1", "h2").agg(F.array_join(F.array_sort(F.collect_list("license")), "|").alias("licenses"), F.count("*").alias("n_licenses"), F.max("share").alias("containment"))
+    per = staged(per, "licensed")  # a table: many copies of one text can then be dealt among tasks
+    return texts.select(key, "h1", "h2").join(per, ["h1", "h2"], "left").select(
         key, F.coalesce("licenses", F.lit("")).alias("licenses"), F.coalesce("n_licenses", F.lit(0)).cast("long").alias("n_licenses"), F.coalesce("containment", F.lit(0.0)).alias("containment")
     )
 
