@@ -6,11 +6,13 @@ are copied into one preallocated Arrow buffer.
 
 Control strings inside roles and texts are escaped: every ESCAPE character (U+241B) becomes ESCAPE 0, and the first character of every control string as ESCAPE 1, so unescaping is exact.
 
-Conversations stream through a task in order; a piece holds what one batch has of one conversation, so memory is
-bounded by the batch however long a conversation is.
+Conversations stream through a task in order, about ``SLICE`` bytes of turns at a time; a piece holds what one slice
+has of one conversation, so memory is bounded by the slice however long a conversation is.  Pieces can be stored:
+reading back deals and sorts them by conversation and piece.
 
 Defined results: null text or role is empty; turns are ordered by turn, then role, then text (nulls first), repeated
-rows are repeated turns; null conv_id is a conversation of its own; an empty table formats into nothing.
+rows are repeated turns; rows with a null conv_id are one conversation of their own; a turn longer than a slice is a
+slice alone and is copied as a whole; an empty table formats into nothing; extra columns are ignored.
 """
 
 from __future__ import annotations
@@ -20,6 +22,7 @@ import re
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame, functions as F
 
 #: Fixed values of the template.
@@ -28,6 +31,8 @@ ESCAPE = "␛"
 #: What counts as a control string inside a text: the template's and those that chat models commonly reserve.
 CONTROLS = ["<s>", "</s>", "[TURN]", "[/TURN]", "[INST]", "[/INST]"]
 _FIND = re.compile("|".join(map(re.escape, [ESCAPE, *CONTROLS])))
+#: Bytes of turns that are assembled at once, and the length from which a segment is copied on its own.
+SLICE, LONG = 4 << 20, 1 << 14
 _PIECE = "conv_id long, piece long, opens boolean, closes boolean, roles array<string>, starts array<long>, lengths array<long>, masked array<boolean>, formatted binary"
 
 
@@ -64,9 +69,12 @@ def assemble(columns: list[pa.Array | bytes], n: int) -> tuple[pa.Buffer, np.nda
     buffer = pa.allocate_buffer(total)
     out = np.frombuffer(buffer, np.uint8)
     for k, (data, at) in enumerate(sources):
-        size = lengths[:, k]
+        for i in np.nonzero(lengths[:, k] > LONG)[0].tolist():
+            out[starts[i, k] : starts[i, k] + lengths[i, k]] = data[at[i] : at[i] + lengths[i, k]]
+        short = np.nonzero(lengths[:, k] <= LONG)[0]
+        size = lengths[short, k]
         within = np.arange(size.sum()) - np.repeat(size.cumsum() - size, size)  # 0.. in each row
-        out[np.repeat(starts[:, k], size) + within] = data[np.repeat(at, size) + within]
+        out[np.repeat(starts[short, k], size) + within] = data[np.repeat(at[short], size) + within]
     return buffer, np.column_stack([starts, starts[:, -1] + lengths[:, -1]]) if n else starts
 
 
@@ -75,6 +83,16 @@ def _ordered(conversations: DataFrame) -> DataFrame:
     return rows.repartition("conv_id").sortWithinPartitions("conv_id", "turn", "role", "text")
 
 
+def _slices(batches, most: int = SLICE):
+    for batch in batches:
+        sizes = sum(pc.binary_length(batch.column(k)).to_numpy(zero_copy_only=False).astype(np.int64) for k in (2, 3))
+        ends, at = sizes.cumsum(), 0
+        while at < batch.num_rows:
+            upto = max(at + 1, int(np.searchsorted(ends, (ends[at - 1] if at else 0) + most, "right")))
+            yield batch.slice(at, upto - at)
+            at = upto
+
+
 def _format(batches):
     piece, held = 0, None  # the last turn waits: only the next row tells whether its conversation goes on
 
@@ -99,7 +117,7 @@ def _format(batches):
             yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(columns, kinds, strict=True)], [x.split()[0] for x in _PIECE.split(", ")])
 
     last = None
-    for batch in batches:
+    for batch in _slices(batches):
         rows = pa.Table.from_batches([*([held] if held is not None else []), batch]).combine_chunks()
         if rows.num_rows < 2:
             held = rows.to_batches()[0] if rows.num_rows else held
@@ -155,4 +173,4 @@ def _result(out: list[tuple]) -> pa.RecordBatch:
 
 def read_back(formatted: DataFrame) -> DataFrame:
     """Per conversation, parsed from the formatted bytes: turns, their digest, and what lies under the loss mask."""
-    return formatted.mapInArrow(_read, "conv_id long, n_turns long, turns_sha256 string, loss_chars long, loss_sha256 string, formatted_chars long")
+    return formatted.repartition("conv_id").sortWithinPartitions("conv_id", "piece").mapInArrow(_read, "conv_id long, n_turns long, turns_sha256 string, loss_chars long, loss_sha256 string, formatted_chars long")

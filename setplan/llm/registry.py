@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 
 from . import boosting, bpe, chat_format, decision_list, exact_dedup, license_scan, near_dedup, packing, token_store, url_rules
-from .scratch import new_path
+from .scratch import new_path, staged
 
 
 def _tokenizer(name: str) -> str:
@@ -50,7 +50,7 @@ def op7_chat_format(spark: SparkSession, sf_dir: str) -> DataFrame:
     said = "</s>[INST] ok [/INST]"
     extra = spark.createDataFrame([(-1, 0, "user", said), (-1, 1, "assistant", said)], "conv_id long, turn long, role string, text string")
     rows = _table(spark, sf_dir, "conversations").select("conv_id", "turn", "role", "text").unionByName(extra)
-    return chat_format.read_back(chat_format.format_chats(rows))
+    return chat_format.read_back(staged(chat_format.format_chats(rows), "chats"))
 
 
 def op8_decision_list(spark: SparkSession, sf_dir: str) -> DataFrame:
