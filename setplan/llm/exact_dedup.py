@@ -9,7 +9,7 @@ and a group of copies is one entry per run from the start, however large it is.
 Two texts are equal when their SHA-256 and their lengths agree after deleting space and U+0009 to U+000D.  Of equal
 texts the row with the most code points stays, then the smallest doc_id.
 
-Defined results: null counts as empty, and all such texts are equal; null ids sort last; of repeated rows one stays;
+Defined results: null counts as empty, and all such texts are equal; a text may be as long as a row can be; null ids sort last; of repeated rows one stays;
 an empty table gives an empty result; extra columns are kept by ``deduplicate`` whatever their names.
 """
 
@@ -113,7 +113,8 @@ def judge(docs: DataFrame) -> DataFrame:
     """doc_id, keep_id, group_size, kept and text_sha256, a row per document."""
     frame = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
     digests = staged(_digested(frame, False), "digests")
-    groups = merge_runs(digests).where("copies > 1").select("digest", "length", F.col("doc_id").alias("keep_id"), F.col("row").alias("keep_row"), "copies")
+    # A table of its own, so that the rows of one large group can be dealt among tasks when they are joined to it.
+    groups = staged(merge_runs(digests).where("copies > 1").select("digest", "length", F.col("doc_id").alias("keep_id"), F.col("row").alias("keep_row"), "copies"), "copies")
     return digests.join(groups, ["digest", "length"], "left").select(
         "doc_id", F.when(F.col("copies").isNull(), F.col("doc_id")).otherwise(F.col("keep_id")).alias("keep_id"), F.coalesce("copies", F.lit(1)).cast("long").alias("group_size"),
         F.coalesce(F.col("row") == F.col("keep_row"), F.lit(True)).alias("kept"), F.lower(F.hex("digest")).alias("text_sha256"),
@@ -124,7 +125,7 @@ def deduplicate(docs: DataFrame, text: str = "text", key: str = "doc_id") -> Dat
     """One row of each group of equal texts, with all its own columns."""
     rows = staged(with_digests(docs, text, key), "digested")
     digests = rows.select("doc_id", "row", "digest", "length", "points")
-    groups = merge_runs(digests).where("copies > 1").select("digest", "length", F.col("row").alias("keep_row"))
+    groups = staged(merge_runs(digests).where("copies > 1").select("digest", "length", F.col("row").alias("keep_row")), "copies")
     lost = digests.join(groups, ["digest", "length"]).where("row != keep_row").select("row")
     return rows.join(lost, "row", "left_anti").select("row_of.*")
 
