@@ -8,10 +8,12 @@ Layout of a store (a folder that Spark writes):
 
 A document is one zstandard frame over its little-endian ids (2 bytes each where the vocabulary allows,
 else 4), so a short document is read by decompressing its own frame only.  The dictionary is fitted on a
-bounded sample (``sample_documents``, ``sample_bytes``) of whole id arrays; every document is stored.
+bounded sample (``sample_documents``, ``sample_bytes``) of whole id arrays; every document is stored.  Where the sample
+is too small for the trainer, the dictionary is empty and frames are compressed without one; readers need not know.
 
 Defined results: null text counts as empty and stores the end id alone; null ids sort first; equal ids keep
-all their rows, ordered by text; an empty table gives a store without shards; other columns are ignored.
+all their rows, ordered by text; a text may be as long as a row can be, and one longer than a shard is a shard alone;
+an empty table gives a store without shards; other columns are ignored.
 """
 
 from __future__ import annotations
@@ -36,7 +38,10 @@ def _ids(packed: bytes, end_id: int) -> np.ndarray:
 
 
 def train_dictionary(docs: DataFrame, path: str, end_id: int, id_bytes: int, sample_documents: int = 1000, sample_bytes: int = 8 << 20, size: int = 112_640) -> bytes:
-    """A dictionary fitted in one task on at most ``sample_documents`` rows and ``sample_bytes`` of ids."""
+    """A dictionary fitted in one task on at most ``sample_documents`` rows and ``sample_bytes`` of ids.
+
+    The sample is the rows with the smallest hashes of doc_id of the whole table, so it does not depend on the files' order.
+    """
 
     def fit(batches):
         import zstandard
@@ -57,7 +62,12 @@ def train_dictionary(docs: DataFrame, path: str, end_id: int, id_bytes: int, sam
             found = b""  # too little to learn from: frames without a dictionary
         yield pa.RecordBatch.from_arrays([pa.array([found], pa.binary())], ["dictionary"])
 
-    rows = docs.select("text").where("text is not null").limit(sample_documents).coalesce(1).mapInArrow(fit, "dictionary binary").collect()
+    drawn = F.xxhash64("doc_id").alias("drawn")
+    upto = docs.select(drawn).orderBy("drawn").limit(sample_documents).agg(F.max("drawn")).first()[0]
+    if upto is None:
+        return b""
+    sample = docs.select(drawn, "text").where(F.col("text").isNotNull() & (F.col("drawn") <= upto)).orderBy("drawn", "text").limit(sample_documents)
+    rows = sample.select("text").coalesce(1).mapInArrow(fit, "dictionary binary").collect()
     return bytes(rows[0][0]) if rows else b""
 
 
