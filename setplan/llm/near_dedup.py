@@ -4,8 +4,8 @@
 2. SuperMinHash ranks: in round j each element offers its next random value, plus j, to the next position of its own
    random permutation.  All elements take a round at once, and rounds stop as soon as no position can fall any more.
 3. Bands of the signature meet in buckets.  In a bucket every member is first compared with the smallest one.  A bucket
-   that this leaves in several components is tried whole, in pairs of blocks of about 512 members that tasks take one by
-   one: the blocks' sets, multiplied as matrices, give every intersection, and of the links found between components
+   that this leaves in several components is tried whole, in pairs of blocks of about 512 members (fewer where they are
+   long) that tasks take one by one: the blocks' sets, multiplied as matrices, give every intersection, and of the links found between components
    those leave the task that join components (a spanning forest, not all pairs).  No link between bucket mates is lost
    and no bucket is capped.
 4. A pair is a link if 100 * |A and B| >= percent * |A or B| on the full sets.
@@ -14,7 +14,7 @@
 With 24 bands of 4 values a pair at similarity 0.8 misses every bucket with probability 3e-6.
 
 Defined results: a document without words has no shingles and is linked with nothing; with fewer words than a shingle
-has, its whole sequence is one shingle; repeated rows and equal sets are one group; null ids never name a group unless
+has, its whole sequence is one shingle; a text may be as long as a row can be; repeated rows and equal sets are one group; null ids never name a group unless
 all of its ids are null; an empty table gives an empty result; extra columns are kept by ``representatives``.
 """
 
@@ -26,7 +26,7 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import Column, DataFrame, functions as F
 
-from .scratch import staged
+from .scratch import drop, staged
 
 _A, _B = np.uint64(0x9E3779B97F4A7C15), np.uint64(0xC2B2AE3D27D4EB4F)
 
@@ -69,9 +69,18 @@ def shingles(text: str | None, size: int = 4) -> np.ndarray:
     return np.unique(out)
 
 
-def signature(elements: np.ndarray, m: int) -> np.ndarray:
-    """SuperMinHash of at least one element: position -> round in the upper 8 bits, random value below (m < 255)."""
+def signature(elements: np.ndarray, m: int, at_once: int = 1 << 16) -> np.ndarray:
+    """SuperMinHash of at least one element: position -> round in the upper 8 bits, random value below (m < 255).
+
+    Elements are taken ``at_once``, each part starting from what the parts before it left, so memory has a bound.
+    """
     held = np.full(m, np.iinfo(np.uint64).max, np.uint64)
+    for start in range(0, len(elements), at_once):
+        _rank(elements[start : start + at_once], m, held)
+    return held
+
+
+def _rank(elements: np.ndarray, m: int, held: np.ndarray) -> None:
     rows, places, first = np.arange(len(elements)), None, None
     for j in range(m):
         value = mix(elements + np.uint64((2 * j + 1) * int(_A) % 2**64))
@@ -87,7 +96,6 @@ def signature(elements: np.ndarray, m: int) -> np.ndarray:
         np.minimum.at(held, at, (np.uint64(j) << np.uint64(56)) | (value >> np.uint64(8)))
         if (held >> np.uint64(56)).max() <= j:
             break
-    return held
 
 
 def band_keys(held: np.ndarray, bands: int, rows: int) -> np.ndarray:
@@ -130,7 +138,8 @@ def _sets(docs: DataFrame, size: int) -> DataFrame:
     return docs.mapInArrow(run, "node binary, elements array<long>")
 
 
-BLOCK = 512
+#: A bucket that is tried whole is cut into blocks of about so many members, and about so many shingles in all.
+BLOCK, BLOCK_SHINGLES = 512, 400_000
 
 
 def _links_between(rows: list[tuple], percent: int) -> list[tuple[bytes, bytes]]:
@@ -217,18 +226,26 @@ def _forest(batches):
 
 
 def components(links: DataFrame) -> DataFrame:
-    """node, label (the smallest node of its component) for every linked node but the smallest.  links: two binary columns."""
+    """node, label (the smallest node of its component) for every linked node but the smallest.  links: two binary columns.
+
+    Edges point from a higher node to a lower one.  A round passes every higher end to the lowest node that its lower
+    end knows, then every node's lower ends to the lowest of them.  What a node knows is written before it meets the
+    edges, so the edges of a hub can be dealt among tasks.
+    """
     a, b = links.columns
+    spark = links.sparkSession
     edges = staged(links.select(F.greatest(a, b).alias("high"), F.least(a, b).alias("low")).where("high != low").mapInArrow(_forest, "high binary, low binary"), "forest")
     mark = None
     while True:
-        both = edges.unionByName(edges.select(F.col("low").alias("high"), F.col("high").alias("low")))
-        nearest = both.groupBy("high").agg(F.min("low").alias("least")).select("high", F.least("high", "least").alias("least"))
-        large = both.join(nearest, "high").where("low > high").select(F.col("low").alias("high"), F.col("least").alias("low")).distinct()
-        smallest = large.groupBy("high").agg(F.min("low").alias("least"))
+        lowest = staged(edges.groupBy("high").agg(F.min("low").alias("least")).select(F.col("high").alias("low"), "least"), "lowest")
+        large = staged(edges.join(lowest, "low", "left").select("high", F.coalesce("least", "low").alias("low")).distinct(), "large")
+        smallest = staged(large.groupBy("high").agg(F.min("low").alias("least")), "smallest")
         moved = large.join(smallest, "high").where("low != least").select(F.col("low").alias("high"), F.col("least").alias("low"))
-        edges = staged(moved.unionByName(smallest.withColumnRenamed("least", "low")).distinct(), "stars")
-        now = edges.agg(F.count("*"), F.sum(F.xxhash64("high", "low").cast("decimal(38,0)"))).first()
+        after = staged(moved.unionByName(smallest.withColumnRenamed("least", "low")).distinct(), "stars")
+        now = after.agg(F.count("*"), F.sum(F.xxhash64("high", "low").cast("decimal(38,0)"))).first()
+        for done in (edges, lowest, large, smallest):
+            drop(spark, done)
+        edges = after
         if now == mark:
             return edges.select(F.col("high").alias("node"), F.col("low").alias("label"))
         mark = now
@@ -246,46 +263,53 @@ def _verified(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
     return pairs.join(left, "a").join(right, "b").where(100 * shared >= percent * (F.size("x") + F.size("y") - shared)).select("a", "b")
 
 
-def group(docs: DataFrame, size: int = 5, percent: int = 80, bands: int = 24, rows: int = 4) -> DataFrame:
+def group(docs: DataFrame, size: int = 5, percent: int = 80, bands: int = 24, rows: int = 4, block: int = BLOCK, block_shingles: int = BLOCK_SHINGLES) -> DataFrame:
     """doc_id, text_key, n_shingles, node (equal sets) and component_id of every row; component_id is the smallest doc_id."""
     texts = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
     keyed = texts.select("doc_id", F.xxhash64(F.coalesce("text", F.lit(""))).alias("text_key"), "text")
+    spark = docs.sparkSession
     signed = staged(_sign(keyed, size, bands, rows), "signed")
     first = F.min(F.struct(F.col("doc_id").isNull().alias("unnamed"), "doc_id", "text_key"))
     nodes = signed.where("n_shingles > 0").groupBy("node").agg(first.alias("first"), F.first("n_shingles").alias("n"), F.first("keys").alias("keys"))
     names = staged(nodes, "nodes")
     rows_of = names.select("node", "n", F.explode("keys").alias("bucket"))
-    crowded = rows_of.groupBy("bucket").agg(F.count("*").alias("mates"), F.min(F.struct("node", "n")).alias("pivot")).where("mates > 1")
-    members = staged(rows_of.join(crowded.select("bucket", "pivot"), "bucket"), "members")
-    wanted = members.select("node").distinct().join(names.select("node", "first"), "node").select(F.col("first.text_key").alias("text_key"), F.coalesce("first.doc_id", F.lit(-1)).alias("named"))
-    chosen = keyed.withColumn("named", F.coalesce("doc_id", F.lit(-1))).join(wanted, ["text_key", "named"], "left_semi")
-    sets = staged(_sets(chosen.select("text"), size), "sets").dropDuplicates(["node"])
+    # What is known of a bucket is a table of its own, so that the members of a large one can be dealt among tasks.
+    crowded = staged(rows_of.groupBy("bucket").agg(F.count("*").alias("mates"), F.min(F.struct("node", "n")).alias("pivot")).where("mates > 1").select("bucket", "pivot"), "crowded")
+    members = staged(rows_of.join(crowded, "bucket"), "members")
+    wanted = staged(members.select("node").distinct().join(names.select("node", "first"), "node").select(F.col("first.text_key").alias("text_key"), F.coalesce("first.doc_id", F.lit(-1)).alias("named")), "wanted")
+    chosen = keyed.withColumn("named", F.coalesce("doc_id", F.lit(-1))).join(wanted, ["text_key", "named"], "left_semi").dropDuplicates(["text_key", "named"])
+    sets = staged(_sets(chosen.select("text"), size), "sets")  # one row per node
 
     star = members.where((F.col("node") != F.col("pivot.node")) & _similar(F.col("n"), F.col("pivot.n"), percent)).select(F.col("node").alias("a"), F.col("pivot.node").alias("b")).distinct()
     links = staged(_verified(star, sets, percent), "links")
     labels = components(links)
-    labelled = members.select("bucket", "node").join(labels, "node", "left").withColumn("label", F.coalesce("label", "node"))
-    split = labelled.groupBy("bucket").agg(F.min("label").alias("one"), F.max("label").alias("other"), F.count("*").alias("mates")).where("one != other").select("bucket", "mates")
+    labelled = staged(members.select("bucket", "node", "n").join(labels, "node", "left").withColumn("label", F.coalesce("label", "node")), "labelled")
+    split = labelled.groupBy("bucket").agg(F.min("label").alias("one"), F.max("label").alias("other"), F.count("*").alias("mates"), F.sum("n").alias("weight")).where("one != other")
     # A member's block is drawn by its node, so that no bucket has to be sorted as a whole.
-    blocks = F.ceil(F.col("mates") / BLOCK)
-    placed = labelled.join(split, "bucket").withColumn("block", F.pmod(F.xxhash64("node"), blocks)).join(sets, "node")
-    shares = placed.select("bucket", "node", "label", "block", "elements", F.explode(F.sequence(F.lit(0), blocks - 1)).alias("other")).select(
+    split = staged(split.select("bucket", F.ceil(F.greatest(F.col("mates") / block, F.col("weight") / block_shingles)).alias("blocks")), "split")
+    placed = labelled.join(split, "bucket").withColumn("block", F.pmod(F.xxhash64("node"), F.col("blocks"))).join(sets, "node")
+    shares = placed.select("bucket", "node", "label", "block", "elements", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)).alias("other")).select(
         "bucket", F.least("block", "other").alias("low"), F.greatest("block", "other").alias("high"), "node", "label", "block", "elements"
     )
     gathered = shares.repartition("bucket", "low", "high").sortWithinPartitions("bucket", "low", "high")
     more = staged(gathered.mapInArrow(_block_pairs(percent), "a binary, b binary"), "links")
     if not more.isEmpty():
         labels = components(links.unionByName(more))
+    for done in (crowded, members, wanted, sets, links, labelled, split, more):
+        drop(spark, done)
 
-    owned = names.join(labels, "node", "left").select("node", F.coalesce("label", "node").alias("label"), F.col("first.doc_id").alias("doc_id"))
-    smallest = owned.groupBy("label").agg(F.min("doc_id").alias("component_id"))
-    named = owned.join(smallest, "label").select("node", "component_id")
-    return signed.join(named, "node", "left").select("doc_id", "text_key", "n_shingles", "node", F.when(F.col("n_shingles") == 0, F.col("doc_id")).otherwise(F.col("component_id")).alias("component_id"))
+    owned = staged(names.join(labels, "node", "left").select("node", F.coalesce("label", "node").alias("label"), F.col("first.doc_id").alias("doc_id")), "owned")
+    drop(spark, names)
+    smallest = staged(owned.groupBy("label").agg(F.min("doc_id").alias("component_id")), "smallest")
+    named = staged(owned.join(smallest, "label").select("node", "component_id", F.lit(0).cast("long").alias("spread")), "named")
+    # Documents without shingles are linked with nothing: they are spread by their id and find no group.
+    spread = F.when(F.col("n_shingles") == 0, F.pmod(F.xxhash64("doc_id", "text_key", F.rand(1)), F.lit(1 << 20)) + 1).otherwise(0)
+    return signed.withColumn("spread", spread).join(named, ["node", "spread"], "left").select("doc_id", "text_key", "n_shingles", "node", F.when(F.col("n_shingles") == 0, F.col("doc_id")).otherwise(F.col("component_id")).alias("component_id"))
 
 
-def judge(docs: DataFrame, size: int = 4, percent: int = 80, bands: int = 24, rows: int = 4) -> DataFrame:
+def judge(docs: DataFrame, size: int = 4, percent: int = 80, bands: int = 24, rows: int = 4, block: int = BLOCK) -> DataFrame:
     """doc_id, n_shingles, component_id and kept, a row per document."""
-    found = group(docs, size, percent, bands, rows)
+    found = group(docs, size, percent, bands, rows, block)
     return found.select("doc_id", "n_shingles", "component_id", F.coalesce(F.col("doc_id") == F.col("component_id"), F.col("component_id").isNull()).alias("kept"))
 
 
