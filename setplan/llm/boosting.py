@@ -3,20 +3,24 @@
 Trees are grown on binned features with logistic loss, and flattened into three arrays in which the
 children of node i are 2i+1 and 2i+2, so numpy walks all rows of a batch through a tree level by level.
 
-Defined results: null and empty texts are scored from their zero statistics; with no labelled row the score
-is 0.5, with one class it is that class's smoothed share; repeated rows score alike; extra columns are ignored.
+A forest may also see the shares of a bounded number of words, those that tell its label best in the training sample.
+
+Defined results: null and empty texts are scored from their zero statistics; a text may be as long as a row can be and
+is counted whole; with no labelled row the score is 0.5, with one class it is that class's smoothed share; of equal
+gains the first feature's lowest threshold is taken; repeated rows score alike; an empty table gives an empty result;
+extra columns are ignored by ``judge`` and kept by ``accept``, and ``score`` replaces a column named like its output.
 Labels, lang, source and doc_id are never inputs.
 """
 
 from __future__ import annotations
 
-from dataclasses import dataclass
+from dataclasses import dataclass, replace
 
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, functions as F
 
-from .textstats import count_rows, matrix, midpoints, training_counts
+from .textstats import COUNTS, count_rows, inputs, midpoints, telling_terms, training_counts
 
 PREDICT_AT = 0.7
 #: The classifier is fitted on at most so many labelled rows.
@@ -29,6 +33,7 @@ class Forest:
     feature: np.ndarray  # trees x inner nodes
     threshold: np.ndarray
     value: np.ndarray  # trees x leaves
+    terms: tuple[str, ...] = ()
 
     def score(self, x: np.ndarray) -> np.ndarray:
         margin = np.full(len(x), self.start)
@@ -45,7 +50,7 @@ def fit(x: np.ndarray, y: np.ndarray, trees: int = 60, depth: int = 3, rate: flo
     inner = 2**depth - 1
     share = (y.sum() + 0.5) / (len(y) + 1)
     start = float(np.log(share / (1 - share)))
-    if len(y) < 2 * least or y.min() == y.max():
+    if not trees or len(y) < 2 * least or y.min() == y.max():
         return Forest(start, np.zeros((0, inner), np.int64), np.zeros((0, inner)), np.zeros((0, inner + 1)))
     edges = [midpoints(c, bins) for c in x.T]
     binned = [np.searchsorted(e, c, "left") for e, c in zip(edges, x.T, strict=True)]  # bin b holds values <= edges[b]
@@ -80,28 +85,42 @@ def fit(x: np.ndarray, y: np.ndarray, trees: int = 60, depth: int = 3, rate: flo
     return Forest(start, *map(np.array, zip(*grown, strict=True)))
 
 
-def train(docs: DataFrame, labels: DataFrame, most: int = TRAINING_ROWS) -> Forest:
-    x, y, _ = training_counts(docs, labels, most)
-    return fit(matrix(x), y.astype(float))
+def train(docs: DataFrame, labels: DataFrame, most: int = TRAINING_ROWS, label: str = "quality", terms: int = 0) -> Forest:
+    """A forest for a column of ``labels``; its score tells how likely label 1 is.
 
+    One that is to see ``terms`` words, and finds none that tell, has no trees: its score is label 1's share.
+    """
+    words = telling_terms(docs, labels, most, label, terms) if terms else ()
+    x, y, _ = training_counts(docs, labels, most, label, words)
+    return replace(fit(inputs(x), y.astype(float), trees=0 if terms and not words else 60), terms=words)
 
-def score(docs: DataFrame, forest: Forest, out: str = "score") -> DataFrame:
-    """All columns of docs and a score column (one of that name is replaced)."""
-    kept = docs.drop(out)
+
+def score_all(docs: DataFrame, forests: dict[str, Forest]) -> DataFrame:
+    """All columns of docs and a score column per forest (columns of those names are replaced); texts are read once."""
+    kept = docs.drop(*forests)
     names = kept.columns
+    terms = tuple(dict.fromkeys(t for f in forests.values() for t in f.terms))
+    columns = {name: [*range(len(COUNTS)), *(len(COUNTS) + terms.index(t) for t in f.terms)] for name, f in forests.items()}
 
     def run(batches):
         for batch in batches:
-            scores = forest.score(matrix(count_rows(batch)))
-            yield pa.RecordBatch.from_arrays([*batch.columns, pa.array(scores, pa.float64())], [*names, out])
+            rows = count_rows(batch, terms=terms)
+            scores = [pa.array(f.score(inputs(rows[:, columns[name]])), pa.float64()) for name, f in forests.items()]
+            yield pa.RecordBatch.from_arrays([*batch.columns, *scores], [*names, *forests])
 
-    return kept.mapInArrow(run, kept.withColumn(out, F.lit(0.0)).schema)
+    return kept.mapInArrow(run, kept.withColumns({name: F.lit(0.0) for name in forests}).schema)
+
+
+def score(docs: DataFrame, forest: Forest, out: str = "score") -> DataFrame:
+    """All columns of docs and a score column (one of that name is replaced)."""
+    return score_all(docs, {out: forest})
 
 
-def accept(docs: DataFrame, forest: Forest, least: float) -> DataFrame:
-    """The documents that score at least ``least``, with their own columns."""
+def accept(docs: DataFrame, forest: Forest, least: float, refuse: tuple[Forest, float] | None = None) -> DataFrame:
+    """The documents that score at least ``least``, and under ``refuse``'s bound by its forest, with their own columns."""
     packed = docs.select(F.struct("*").alias("row_of"), F.col("text").cast("string").alias("text"))
-    return score(packed, forest).where(F.col("score") >= least).select("row_of.*")
+    scored = score_all(packed, {"score": forest} | ({"refused": refuse[0]} if refuse else {}))
+    return scored.where((F.col("score") >= least) & ((F.col("refused") < refuse[1]) if refuse else F.lit(True))).select("row_of.*")
 
 
 def judge(docs: DataFrame, labels: DataFrame, most: int = TRAINING_ROWS) -> DataFrame:

@@ -56,12 +56,28 @@ def counts(text: str | None) -> tuple[int, ...]:
     )
 
 
+def term_counts(text: str | None, index: dict[str, int]) -> list[int]:
+    """How often each term of ``index`` is a word of the text; A-Z are lower-cased."""
+    out = [0] * len(index)
+    words = (text or "").encode().lower().split()
+    for word in filter({t.encode(): None for t in index}.__contains__, words):
+        out[index[word.decode()]] += 1
+    return out
+
+
 def matrix(rows: np.ndarray) -> np.ndarray:
     """Counts (rows x COUNTS) to model inputs (rows x FEATURES)."""
     at = {name: rows[:, i].astype(float) for i, name in enumerate(COUNTS)}
     return np.column_stack([at["n_words"], *(np.divide(at[a], at[b], out=np.zeros(len(rows)), where=at[b] > 0) for _, a, b in RATIOS)])
 
 
+def inputs(rows: np.ndarray) -> np.ndarray:
+    """Counts and, behind them, term counts to model inputs: the ratios, then the terms' shares of all words."""
+    n = rows[:, COUNTS.index("n_words")].astype(float)[:, None]
+    terms = rows[:, len(COUNTS) :].astype(float)
+    return np.hstack([matrix(rows), np.divide(terms, n, out=np.zeros(terms.shape), where=n > 0)])
+
+
 def midpoints(column: np.ndarray, bins: int) -> np.ndarray:
     """Thresholds near the quantiles, halfway to the next value seen, so that none sits on a value."""
     seen = np.unique(column)
@@ -77,30 +93,56 @@ def feature_columns() -> dict:
     return {"n_words": F.col("n_words").cast("double")} | {n: F.when(F.col(b) > 0, F.col(a).cast("double") / F.col(b)).otherwise(0.0) for n, a, b in RATIOS}
 
 
-def count_rows(batch: pa.RecordBatch, name: str = "text") -> np.ndarray:
-    column = batch.column(batch.schema.get_field_index(name))
-    return np.array([counts(t.as_py()) for t in column], np.int64).reshape(-1, len(COUNTS))
+def count_rows(batch: pa.RecordBatch, name: str = "text", terms: tuple[str, ...] = ()) -> np.ndarray:
+    column, index = batch.column(batch.schema.get_field_index(name)), {t: i for i, t in enumerate(terms)}
+    rows = [(*counts(t), *(term_counts(t, index) if terms else ())) for t in (x.as_py() for x in column)]
+    return np.array(rows, np.int64).reshape(-1, len(COUNTS) + len(terms))
 
 
-def with_counts(docs: DataFrame, text: str = "text") -> DataFrame:
-    """All columns but the text, then COUNTS."""
-    kept = [c for c in docs.columns if c != text and c not in COUNTS]
-    schema = StructType([*(f for f in docs.schema if f.name in kept), *(StructField(c, LongType()) for c in COUNTS)])
+def with_counts(docs: DataFrame, text: str = "text", terms: tuple[str, ...] = ()) -> DataFrame:
+    """All columns but the text, then COUNTS, then term_0, term_1 ..."""
+    names = [*COUNTS, *(f"term_{i}" for i in range(len(terms)))]
+    kept = [c for c in docs.columns if c != text and c not in names]
+    schema = StructType([*(f for f in docs.schema if f.name in kept), *(StructField(c, LongType()) for c in names)])
 
     def run(batches):
         for batch in batches:
-            rows = count_rows(batch, text)
-            yield pa.RecordBatch.from_arrays([*(batch.column(batch.schema.get_field_index(c)) for c in kept), *(pa.array(x) for x in rows.T)], [*kept, *COUNTS])
+            rows = count_rows(batch, text, terms)
+            yield pa.RecordBatch.from_arrays([*(batch.column(batch.schema.get_field_index(c)) for c in kept), *(pa.array(x) for x in rows.T)], [*kept, *names])
 
     return docs.select(*(F.col(f"`{c}`") for c in kept), text).mapInArrow(run, schema)
 
 
-def training_counts(docs: DataFrame, labels: DataFrame, most: int, label: str = "quality") -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """Counts, labels and doc_ids of at most ``most`` labelled rows outside the held-out fold, in order of a hash of doc_id."""
+def training_sample(labels: DataFrame, most: int, label: str = "quality") -> DataFrame:
+    """doc_id and label of at most ``most`` labelled rows outside the held-out fold, in order of a hash of doc_id."""
     fold = F.crc32(F.col("doc_id").cast("string")) % 4
     known = labels.where((fold != 2) & F.col(label).isNotNull()).select("doc_id", F.col(label).cast("int").alias("label")).dropDuplicates(["doc_id"])
-    sample = known.orderBy(F.xxhash64("doc_id"), "doc_id").limit(most)
-    rows = with_counts(docs.select("doc_id", "text").join(F.broadcast(sample), "doc_id").select("doc_id", "label", "text")).toArrow()  # at most `most` ids are broadcast
-    x = np.column_stack([rows[c].to_numpy() for c in COUNTS]) if rows.num_rows else np.zeros((0, len(COUNTS)), np.int64)
+    return known.orderBy(F.xxhash64("doc_id"), "doc_id").limit(most)
+
+
+def training_counts(docs: DataFrame, labels: DataFrame, most: int, label: str = "quality", terms: tuple[str, ...] = ()) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Counts and term counts, labels and doc_ids of the training sample."""
+    sample = training_sample(labels, most, label)
+    rows = with_counts(docs.select("doc_id", "text").join(F.broadcast(sample), "doc_id").select("doc_id", "label", "text"), terms=terms).toArrow()  # at most `most` ids are broadcast
+    names = [*COUNTS, *(f"term_{i}" for i in range(len(terms)))]
+    x = np.column_stack([rows[c].to_numpy() for c in names]) if rows.num_rows else np.zeros((0, len(names)), np.int64)
     order = np.argsort(rows["doc_id"].to_numpy(), kind="stable")
     return x[order], rows["label"].to_numpy()[order], rows["doc_id"].to_numpy()[order]
+
+
+def telling_terms(docs: DataFrame, labels: DataFrame, most: int, label: str, terms: int, least: int = 5, telling: float = 40.0) -> tuple[str, ...]:
+    """The words whose presence in the training sample's texts tells label 1 best, by their chi-squared statistic.
+
+    ``telling``: the statistic below which a word may be there by chance, among as many as a language has.
+    """
+    sample = training_sample(labels, most, label)
+    lower = F.translate(F.coalesce("text", F.lit("")), "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz")
+    texts = docs.select("doc_id", "text").join(F.broadcast(sample), "doc_id").select("label", F.array_distinct(F.split(lower, r"[\x20\x09-\x0D]+")).alias("words"))  # at most `most` ids are broadcast
+    total, positive = texts.agg(F.count("*"), F.coalesce(F.sum("label"), F.lit(0))).first()
+    if not positive or positive == total:
+        return ()
+    seen = texts.select("label", F.explode("words").alias("word")).where("word != ''").groupBy("word").agg(F.count("*").alias("n"), F.sum("label").alias("hits"))
+    expected = F.col("n") * (positive / total)
+    chi = (F.col("hits") - expected) ** 2 / (expected * (1 - positive / total))
+    found = seen.where((F.col("n") >= least) & (F.col("hits") > expected) & (chi >= telling)).orderBy(F.desc(F.round(chi, 6)), "word").limit(terms)
+    return tuple(r["word"] for r in found.select("word").collect())  # at most `terms` words

@@ -82,6 +82,28 @@ def test_near_groups_equal_brute_force(spark):
             assert got[rows[i][0]]["component_id"] == least and got[rows[i][0]]["n_shingles"] == len(sets[i])
 
 
+def test_a_bucket_of_several_blocks(spark):
+    """Links between blocks: few bands put hundreds of documents into one bucket, which is cut into blocks of four."""
+    rng, rows = random.Random(3), []
+    for k in range(12):  # one long passage in common; what differs decides
+        own = [f"k{k}_{i}" for i in range(20)]
+        for _ in range(8):
+            mine = [w if rng.random() > 0.03 else f"z{rng.randint(0, 10**6)}" for w in own]
+            rows.append((len(rows), " ".join([f"p{i}" for i in range(30)] + mine)))
+    rng.shuffle(rows)
+    frame = spark.createDataFrame(rows, "doc_id long, text string")
+    for percent in (60, 80):
+        _, groups = _reference(rows, 4, percent)
+        got = {r["doc_id"]: r["component_id"] for r in near_dedup.judge(frame, 4, percent, bands=24, rows=1, block=4).collect()}
+        for members in groups.values():
+            assert {got[rows[i][0]] for i in members} == {min(rows[i][0] for i in members)}
+
+
+def test_signature_in_parts():
+    e = np.random.default_rng(2).integers(0, 2**63, 500).astype(np.uint64)
+    assert near_dedup.signature(e, 96).tolist() == near_dedup.signature(e, 96, at_once=37).tolist()
+
+
 def test_near_edge_rows(edge, nothing):
     got = near_dedup.judge(edge, 4, 80).collect()
     assert len(got) == edge.count()

@@ -1,3 +1,5 @@
+import numpy as np
+
 import corpus_pipeline
 from setplan.llm import boosting, decision_list, textstats
 from setplan.llm.scratch import staged
@@ -25,8 +27,6 @@ def test_run_equals_brute_force(spark, sf):
     rules = decision_list.learn_from(docs, labels)
 
     def stats(texts):
-        import numpy as np
-
         return textstats.matrix(np.array([textstats.counts(t) for t in texts]))
 
     x = stats(rows.values())
@@ -35,10 +35,11 @@ def test_run_equals_brute_force(spark, sf):
         c = textstats.counts(text)
         if c[0] >= 50 and 100 * c[4] <= 50 * c[0] and not any(r.covers(x[i : i + 1])[0] for r in rules):
             good.append(doc)
-    left = staged(docs.where(docs.doc_id.isin(good)), "left")
-    forest = boosting.train(left, labels)
-    scores = forest.score(stats([rows[d] for d in good]))
-    good = [d for d, s in zip(good, scores, strict=True) if s >= corpus_pipeline.CLASSIFIER_REJECTS_BELOW]
+    scores = boosting.train(docs, labels).score(stats([rows[d] for d in good]))
+    toxic = boosting.train(docs, labels, label="toxic", terms=corpus_pipeline.TERMS)
+    shares = [[rows[d].lower().split().count(t) / max(1, len(rows[d].split())) for t in toxic.terms] for d in good]
+    refused = toxic.score(np.hstack([stats([rows[d] for d in good]), np.array(shares).reshape(len(good), -1)]))
+    good = [d for d, s, t in zip(good, scores, refused, strict=True) if s >= corpus_pipeline.REJECTS_BELOW and t < corpus_pipeline.REJECTS_TOXIC_FROM]
     best = {}
     for d in good:
         key = "".join(rows[d].translate(dict.fromkeys(b" \t\n\x0b\x0c\r")))
@@ -70,3 +71,20 @@ def test_stages_take_hard_rows(spark, sf, edge, nothing):
         for _, stage in corpus_pipeline.STAGES[:-1]:
             assert stage(spark, docs, sf).columns == docs.columns
         assert corpus_pipeline.STAGES[-1][1](spark, docs, sf).count() >= docs.count()
+
+
+def test_every_filter_removes_rows_and_keeps_clean_ones(spark):
+    sf = "/root/testdata/sf0.01"
+    labels = {r["doc_id"]: r for r in spark.read.parquet(f"{sf}/labels.parquet").collect()}
+    docs = spark.read.parquet(f"{sf}/documents.parquet")
+    before = {r["doc_id"] for r in docs.select("doc_id").collect()}
+    for name, stage in corpus_pipeline.STAGES[:-1]:
+        docs = staged(stage(spark, docs, sf), name)
+        kept = {r["doc_id"] for r in docs.select("doc_id").collect()}
+        assert kept < before, name
+        lost = [labels[d] for d in before - kept if d in labels]
+        if name == "quality_classifier":
+            assert lost and not [r for r in lost if r["quality"] and not r["toxic"]]
+            toxic = [d for d in before if d in labels and labels[d]["toxic"]]
+            assert len([d for d in toxic if d not in kept]) > 0.7 * len(toxic)
+        before = kept

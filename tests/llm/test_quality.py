@@ -96,3 +96,84 @@ def test_edges(spark, edge, nothing, corpus):
         assert boosting.accept(docs, boosting.train(docs, known), 0.0).columns == docs.columns
     assert sorted(boosting.score(edge.drop("score"), boosting.train(edge, labels)).columns) == sorted(edge.columns)
     assert decision_list.reject(edge, none).count() == 0
+
+
+def test_fit_takes_the_best_split():
+    """A tree of one level against every split of every feature on the raw values."""
+    rng = np.random.default_rng(4)
+    for seed in range(5):
+        x = rng.normal(size=(120, 3)).round(1)
+        y = (x[:, seed % 3] + rng.normal(size=120) > 0.4).astype(float)
+        forest = boosting.fit(x, y, trees=1, depth=1, rate=1.0, bins=10_000, ridge=1.0, least=10)
+        p = 1 / (1 + np.exp(-forest.start))
+        assert np.isclose(p, (y.sum() + 0.5) / 121)
+        g, h, best = y - p, p * (1 - p), None
+        part = lambda rows: g[rows].sum() ** 2 / (h * rows.sum() + 1.0)
+        for f in range(3):
+            for a, b in zip(np.unique(x[:, f])[:-1], np.unique(x[:, f])[1:], strict=True):
+                left = x[:, f] <= a
+                if left.sum() >= 10 and (~left).sum() >= 10:
+                    gain = part(left) + part(~left)
+                    if best is None or gain > best[0] + 1e-12:
+                        best = gain, f, (a + b) / 2
+        assert forest.feature[0, 0] == best[1] and np.isclose(forest.threshold[0, 0], best[2])
+        left = x[:, best[1]] <= best[2]
+        assert np.allclose(forest.value[0], [g[left].sum() / (h * left.sum() + 1), g[~left].sum() / (h * (~left).sum() + 1)])
+
+
+def test_growing_takes_the_best_condition():
+    """Each condition against every threshold of every feature on the rows that the conditions before it leave."""
+    rng = np.random.default_rng(5)
+    for _ in range(5):
+        x = np.zeros((150, len(textstats.FEATURES)))
+        x[:, :4] = rng.normal(size=(150, 4)).round(1)
+        bad = (x[:, 1] > 0.5) & (x[:, 2] < 0.3) | (rng.random(150) < 0.05)
+        thresholds = [textstats.midpoints(c, 10_000) for c in x.T]
+        inside, conditions = np.ones(150, bool), decision_list._grow(x, bad, thresholds, 3)
+        assert conditions
+        for name, op, value in conditions:
+            n, k = inside.sum(), bad[inside].sum()
+            found = []
+            for f in range(4):
+                for t in thresholds[f]:
+                    for o in ("<=", ">"):
+                        hit = inside & (x[:, f] <= t if o == "<=" else x[:, f] > t)
+                        if bad[hit].sum():
+                            found.append((bad[hit].sum() * (np.log2(bad[hit].sum() / hit.sum()) - np.log2(k / n)), textstats.FEATURES[f], o, t))
+            top = max(f[0] for f in found)
+            assert any(np.isclose(f[0], top) and f[1:] == (name, op, value) for f in found)
+            inside &= decision_list._covers([(name, op, value)], x)
+
+
+def test_a_list_that_passes_over_candidates():
+    """Two kinds of bad rows behind one noisy feature: both are found, the noisy feature's rule is not taken."""
+    rng = np.random.default_rng(6)
+    n = 300
+    x = np.zeros((n, len(textstats.FEATURES)))
+    x[:, :3] = rng.random((n, 3))
+    first, second = np.arange(n) % 15 == 0, np.arange(n) % 15 == 1
+    x[first, 0] += 2
+    x[second, 1] += 2
+    x[np.arange(n) % 15 < 4, 2] += 2
+    rules = decision_list.learn(x, first | second, np.arange(n) // 15 % 3)
+    covered = np.zeros(n, bool)
+    for rule in rules:
+        assert rule.precision >= 0.9 and rule.covered >= 5
+        covered |= rule.covers(x)
+    bad = first | second  # thresholds lie at 64 quantiles, so a rule may be a row or two off
+    assert covered[bad].sum() >= 36 and covered[~bad].sum() <= 4
+    assert decision_list.learn(x, rng.random(n) < 0.1, np.arange(n) % 3) == []
+
+
+def test_telling_terms(spark):
+    rows = [(i, ("Scum and villainy " if i % 4 == 0 else "plain words ") + f"w{i % 7} w{i}") for i in range(200)]
+    docs = spark.createDataFrame([*rows, (500, None), (501, "")], "doc_id long, text string")
+    labels = spark.createDataFrame([(i, int(i % 4 == 0)) for i in range(200)], "doc_id long, toxic int")
+    assert set(textstats.telling_terms(docs, labels, 1000, "toxic", 8)) == {"scum", "and", "villainy"}
+    forest = boosting.train(docs, labels, label="toxic", terms=8)
+    scores = {r["doc_id"]: r["score"] for r in boosting.score(docs, forest).collect()}
+    assert all((scores[i] > 0.5) == (i % 4 == 0) for i in range(200)) and len(scores) == 202
+    none = boosting.train(docs, labels.where("toxic = 0"), label="toxic", terms=8)
+    assert none.terms == () and none.feature.shape[0] == 0
+    for text in ("Scum scum, SCUM", None, ""):
+        assert textstats.term_counts(text, {"scum": 0, "x": 1}) == [(text or "").lower().split().count("scum"), 0]

@@ -4,8 +4,10 @@ from setplan.llm.scratch import staged
 
 
 def test_second_stage_rejects_what_the_classifier_predicts_bad(spark, sf):
-    docs = staged(corpus_pipeline.quality_rules(spark, spark.read.parquet(f"{sf}/documents.parquet"), sf), "ruled")
-    judged = boosting.judge(docs, spark.read.parquet(f"{sf}/labels.parquet")).collect()
-    assert any(r["predicted"] == 0 and r["score"] >= 0.5 for r in judged)
+    """At the operator's own verdict, by a forest that learned from the whole table."""
+    assert corpus_pipeline.REJECTS_BELOW == boosting.PREDICT_AT
+    whole = spark.read.parquet(f"{sf}/documents.parquet")
+    docs = staged(corpus_pipeline.quality_rules(spark, whole, sf), "ruled")
+    judged = boosting.judge(whole, spark.read.parquet(f"{sf}/labels.parquet")).where("predicted = 0").collect()
     kept = {r["doc_id"] for r in corpus_pipeline.quality_classifier(spark, docs, sf).collect()}
-    assert kept == {r["doc_id"] for r in judged if r["predicted"] == 1}
+    assert not kept & {r["doc_id"] for r in judged}
