@@ -90,8 +90,9 @@ def _matches(texts: DataFrame, known: DataFrame, percent: int) -> DataFrame:
     vocabulary = sorted({h for r in listed for h in r["hashes"]})
     literal = F.array(*[F.lit(h) for h in vocabulary])
     touched = texts.where(_bound(words(F.col("text")), lambda w: F.arrays_overlap(shingle_hashes(w), literal))).dropDuplicates(["h1", "h2"])
-    touched = staged(touched, "touched")  # a small share of all texts
-    hashed = touched.select("h1", "h2", shingle_hashes(words(F.col("text"))).alias("hashes"))
+    # A small share of all texts, but the windows of one cost more than reading it: dealt anew among all tasks.
+    touched = staged(touched, "touched").repartition(int(spark.conf.get("spark.sql.shuffle.partitions")), "h1", "h2")
+    hashed = touched.select("h1", "h2", _bound(words(F.col("text")), shingle_hashes).alias("hashes"))
     wanted = spark.createDataFrame([(h,) for h in vocabulary], "hash long")
     places = hashed.select("h1", "h2", F.posexplode("hashes").alias("place", "hash")).join(F.broadcast(wanted), "hash")  # at most MOST_SHINGLES hashes are broadcast
     hits = places.groupBy("h1", "h2").agg(F.collect_set("place").alias("hits"))  # at most the places of one text
@@ -101,7 +102,7 @@ def _matches(texts: DataFrame, known: DataFrame, percent: int) -> DataFrame:
     bands = known.select("template", F.size("hashes").alias("size"), F.explode(_band_keys(F.col("hashes"))).alias("band"))
     found = keyed.join(F.broadcast(bands), ["band", "size"]).select("h1", "h2", "template").distinct()
     judged = found.join(touched, ["h1", "h2"]).join(F.broadcast(known.select("template", "license", "parts")), "template")
-    share = F.size(F.array_intersect("parts", shingle_texts(words(F.col("text"))))) / F.size("parts")
+    share = F.size(F.array_intersect("parts", _bound(words(F.col("text")), shingle_texts))) / F.size("parts")
     return judged.select("h1", "h2", "license", share.alias("share")).where(F.col("share") * 100 >= percent)
 
 
