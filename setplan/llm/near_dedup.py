@@ -260,7 +260,8 @@ def _verified(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
     left = sets.select(F.col("node").alias("a"), F.col("elements").alias("x"))
     right = sets.select(F.col("node").alias("b"), F.col("elements").alias("y"))
     shared = F.size(F.array_intersect("x", "y"))
-    return pairs.join(left, "a").join(right, "b").where(100 * shared >= percent * (F.size("x") + F.size("y") - shared)).select("a", "b")
+    # Sets are long: they are dealt by node at every size, and never sent to all tasks because the pairs happen to be few.
+    return pairs.hint("merge").join(left, "a").hint("merge").join(right, "b").where(100 * shared >= percent * (F.size("x") + F.size("y") - shared)).select("a", "b")
 
 
 def group(docs: DataFrame, size: int = 5, percent: int = 80, bands: int = 24, rows: int = 4, block: int = BLOCK, block_shingles: int = BLOCK_SHINGLES) -> DataFrame:
@@ -284,7 +285,10 @@ def group(docs: DataFrame, size: int = 5, percent: int = 80, bands: int = 24, ro
     links = staged(_verified(star, sets, percent), "links")
     labels = components(links)
     labelled = staged(members.select("bucket", "node", "n").join(labels, "node", "left").withColumn("label", F.coalesce("label", "node")), "labelled")
-    split = labelled.groupBy("bucket").agg(F.min("label").alias("one"), F.max("label").alias("other"), F.count("*").alias("mates"), F.sum("n").alias("weight")).where("one != other")
+    marks = [F.bit_xor(F.xxhash64("node", F.lit(k))).alias(f"mark{k}") for k in (1, 2)]
+    split = labelled.groupBy("bucket").agg(F.min("label").alias("one"), F.max("label").alias("other"), F.count("*").alias("mates"), F.sum("n").alias("weight"), *marks).where("one != other")
+    # Buckets of the same members, as a pair's several bands give them, are tried once.
+    split = split.groupBy("mark1", "mark2", "mates", "weight").agg(F.min("bucket").alias("bucket"))
     # A member's block is drawn by its node, so that no bucket has to be sorted as a whole.
     split = staged(split.select("bucket", F.ceil(F.greatest(F.col("mates") / block, F.col("weight") / block_shingles)).alias("blocks")), "split")
     placed = labelled.join(split, "bucket").withColumn("block", F.pmod(F.xxhash64("node"), F.col("blocks"))).join(sets, "node")
