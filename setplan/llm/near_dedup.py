@@ -264,6 +264,20 @@ def _verified(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
     return pairs.hint("merge").join(left, "a").hint("merge").join(right, "b").where(100 * shared >= percent * (F.size("x") + F.size("y") - shared)).select("a", "b")
 
 
+#: Bits of the map that keeps texts which are not wanted out of a shuffle: 8 MB in 2048 rows, whatever the tables' sizes.
+MAP_BITS, ROW_BITS = 1 << 26, 1 << 15
+
+
+def _likely(rows: DataFrame, wanted: DataFrame, keys: list[str]) -> DataFrame:
+    """The rows whose keys' bit is set in a map of the wanted keys: all that are wanted, and few others while the map is not full."""
+    place = F.pmod(F.xxhash64(*keys), F.lit(MAP_BITS))
+    bits = wanted.select(place.alias("place")).groupBy(F.floor(F.col("place") / ROW_BITS).alias("map_row")).agg(F.bitmap_construct_agg(F.col("place") % ROW_BITS).alias("map_bits"))
+    within = F.col("map_place") % ROW_BITS
+    byte = F.conv(F.hex(F.expr(f"substring(map_bits, cast((map_place % {ROW_BITS}) div 8 as int) + 1, 1)")), 16, 10).cast("int")
+    found = rows.withColumn("map_place", place).withColumn("map_row", F.floor(F.col("map_place") / ROW_BITS)).join(F.broadcast(bits), "map_row")  # MAP_BITS at most
+    return found.where((byte / F.pow(F.lit(2), within % 8)).cast("int") % 2 == 1).select(*rows.columns)
+
+
 def group(docs: DataFrame, size: int = 5, percent: int = 80, bands: int = 24, rows: int = 4, block: int = BLOCK, block_shingles: int = BLOCK_SHINGLES) -> DataFrame:
     """doc_id, text_key, n_shingles, node (equal sets) and component_id of every row; component_id is the smallest doc_id."""
     texts = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
@@ -278,7 +292,8 @@ def group(docs: DataFrame, size: int = 5, percent: int = 80, bands: int = 24, ro
     crowded = staged(rows_of.groupBy("bucket").agg(F.count("*").alias("mates"), F.min(F.struct("node", "n")).alias("pivot")).where("mates > 1").select("bucket", "pivot"), "crowded")
     members = staged(rows_of.join(crowded, "bucket"), "members")
     wanted = staged(members.select("node").distinct().join(names.select("node", "first"), "node").select(F.col("first.text_key").alias("text_key"), F.coalesce("first.doc_id", F.lit(-1)).alias("named")), "wanted")
-    chosen = keyed.withColumn("named", F.coalesce("doc_id", F.lit(-1))).join(wanted, ["text_key", "named"], "left_semi").dropDuplicates(["text_key", "named"])
+    marked = keyed.withColumn("named", F.coalesce("doc_id", F.lit(-1)))
+    chosen = _likely(marked, wanted, ["text_key", "named"]).join(wanted, ["text_key", "named"], "left_semi").dropDuplicates(["text_key", "named"])
     sets = staged(_sets(chosen.select("text"), size), "sets")  # one row per node
 
     star = members.where((F.col("node") != F.col("pivot.node")) & _similar(F.col("n"), F.col("pivot.n"), percent)).select(F.col("node").alias("a"), F.col("pivot.node").alias("b")).distinct()

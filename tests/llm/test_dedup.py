@@ -99,6 +99,15 @@ def test_a_bucket_of_several_blocks(spark):
             assert {got[rows[i][0]] for i in members} == {min(rows[i][0] for i in members)}
 
 
+def test_the_map_keeps_all_wanted_rows(spark):
+    rows = spark.range(20_000).selectExpr("id as a", "id % 7 as b")
+    wanted = rows.where("a % 11 = 3")
+    found = {r["a"] for r in near_dedup._likely(rows, wanted, ["a", "b"]).collect()}
+    want = {a for a in range(20_000) if a % 11 == 3}
+    assert want <= found and len(found - want) < 20
+    assert near_dedup._likely(rows, wanted.where("false"), ["a", "b"]).count() == 0
+
+
 def test_signature_in_parts():
     e = np.random.default_rng(2).integers(0, 2**63, 500).astype(np.uint64)
     assert near_dedup.signature(e, 96).tolist() == near_dedup.signature(e, 96, at_once=37).tolist()
