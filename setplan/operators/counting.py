@@ -75,6 +75,19 @@ class Bitmaps:
         return out
 
 
+def gathered(batches, rows: int = 1 << 18):
+    """Batches put together to about ``rows`` baskets, so that a candidate costs one AND for all of them."""
+    held, n = [], 0
+    for batch in batches:
+        held.append(batch)
+        n += batch.num_rows
+        if n >= rows:
+            yield pa.Table.from_batches(held).combine_chunks().to_batches()[0]
+            held, n = [], 0
+    if n:
+        yield pa.Table.from_batches(held).combine_chunks().to_batches()[0]
+
+
 def count_itemsets(baskets: DataFrame, wanted: dict[str, list[Itemset]]) -> dict[tuple[str, Itemset], int]:
     """Counts (zeros included) of each dataset's candidates, in one job.  What returns is bounded by the candidates."""
     wanted = {d: sorted(set(c)) for d, c in wanted.items() if c}
@@ -90,7 +103,7 @@ def count_itemsets(baskets: DataFrame, wanted: dict[str, list[Itemset]]) -> dict
         names, coded = shared.value
         items = pa.array(names, pa.string())
         totals = {d: np.zeros(len(cs), np.int64) for d, cs in coded.items()}
-        for batch in batches:
+        for batch in gathered(batches, max(10_000, (1 << 28) // max(1, len(names)))):  # at most 256 MB of flags
             maps = Bitmaps(batch, items)
             for d, cs in coded.items():
                 maps.add_counts(d, cs, totals[d])

@@ -16,6 +16,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, functions as F
 
 from ..catalog import Catalog
+from ..scratch import staged
 from .counting import Bitmaps, Itemset, count_itemsets
 
 Counts = dict[Itemset, int]
@@ -155,28 +156,33 @@ def support_of(catalog: Catalog, wanted: dict[str, list[Itemset]]) -> dict[tuple
     return count_itemsets(catalog.only(*wanted) if wanted else catalog.baskets, wanted)
 
 
-def mine_two_pass(catalog: Catalog, dataset: str, threshold, max_len: int = 99) -> Counts:
+def mine_two_pass(catalog: Catalog, dataset: str, threshold, max_len: int = 99, max_itemsets: int = 2_000_000, rows_per_part: int = 200_000) -> Counts:
     """Two scans whatever the longest itemset: what is frequent somewhere is counted everywhere.
 
-    An itemset that reaches the threshold overall reaches it in some batch of baskets, so local winners are enough.
+    An itemset that reaches the threshold overall reaches it in some part of the baskets, so local winners are enough.
+    A part is a whole partition, and baskets are dealt into partitions of about ``rows_per_part`` of them, and of at
+    least 100 / threshold: in smaller parts a handful of equal items would already be frequent.
     """
     alpha = Fraction(str(threshold))
     names = [x for _, x in _single_counts(catalog, {dataset: catalog.least_count(dataset, alpha)})]
     p, q = alpha.numerator, alpha.denominator
 
     def local(batches):
-        items = pa.array(sorted(names), pa.string())
-        for batch in batches:
-            maps = Bitmaps(batch, items)
-            if dataset not in maps.datasets:
-                continue
-            n = maps.count(maps.datasets[dataset])
-            won = maps.frequent(dataset, max(1, -(-n * p // q)), max_len)
-            yield pa.RecordBatch.from_arrays([pa.array([[items[i].as_py() for i in c] for c in won], pa.list_(pa.string()))], ["itemset"])
+        items, held = pa.array(sorted(names), pa.string()), pa.Table.from_batches(batches) if (batches := list(batches)) else None
+        if held is None or not held.num_rows:
+            return
+        maps = Bitmaps(held.combine_chunks().to_batches()[0], items)
+        n = maps.count(maps.datasets[dataset])
+        won = maps.frequent(dataset, max(1, -(-n * p // q)), max_len)
+        yield pa.RecordBatch.from_arrays([pa.array([[items[i].as_py() for i in c] for c in won], pa.list_(pa.string()))], ["itemset"])
 
     columns = [c for c in ("dataset", "items", "weight") if c in catalog.baskets.columns]
-    winners = catalog.only(dataset).select(*columns).mapInArrow(local, "itemset array<string>").distinct()
-    candidates = [tuple(r[0]) for r in winners.collect()]
+    least_rows = max(rows_per_part, int(100 / alpha))
+    parts = max(1, catalog.sizes[dataset] // least_rows)
+    winners = catalog.only(dataset).select(*columns).repartition(parts).mapInArrow(local, "itemset array<string>").distinct()
+    candidates = [tuple(r[0]) for r in winners.limit(max_itemsets + 1).collect()]
+    if len(candidates) > max_itemsets:
+        raise TooManyItemsets(f"more than {max_itemsets} local winners")
     least = catalog.least_count(dataset, alpha)
     return {c: n for (_, c), n in count_itemsets(catalog.only(dataset), {dataset: candidates}).items() if n >= least}
 
@@ -185,6 +191,7 @@ def mine_joins(catalog: Catalog, dataset: str, threshold, max_len: int = 99) ->
     """itemset, cnt by DataFrame operators alone: no candidate leaves the executors, so nothing bounds their number.
 
     Rows are (prefix, the basket's later items); a level keeps rows whose prefix is frequent and extends each by one item.
+    Each level is written, so the next one does not work out those before it again.
     """
     least = catalog.least_count(dataset, Fraction(str(threshold)))
     rows = catalog.only(dataset).select(F.array().cast("array<string>").alias("itemset"), F.col("items").alias("rest"))
@@ -193,7 +200,8 @@ def mine_joins(catalog: Catalog, dataset: str, threshold, max_len: int = 99) ->
         grown = rows.select("itemset", "rest", F.posexplode("rest").alias("at", "item")).select(
             F.concat("itemset", F.array("item")).alias("itemset"), F.expr("slice(rest, at + 2, greatest(size(rest) - at - 1, 0))").alias("rest")
         )
-        frequent = grown.groupBy("itemset").agg(F.count("*").alias("cnt")).where(F.col("cnt") >= least).persist()
+        grown = staged(grown, "grown")
+        frequent = staged(grown.groupBy("itemset").agg(F.count("*").alias("cnt")).where(F.col("cnt") >= least), "frequent")
         size += 1
         if frequent.isEmpty():
             break
