@@ -23,6 +23,7 @@ def asked(monkeypatch):
     monkeypatch.setattr(workloads, "run_group", rows)
     monkeypatch.setattr(workloads, "regression", lambda catalog, runs=None: None)
     monkeypatch.setattr(registry, "catalog", lambda spark, d, name: None)
+    monkeypatch.setattr(registry, "_all_runs", {})  # rows kept for the session
     return calls
 
 
