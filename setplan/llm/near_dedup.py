@@ -21,6 +21,7 @@ all of its ids are null; an empty table gives an empty result; extra columns are
 from __future__ import annotations
 
 import hashlib
+from collections.abc import Iterable, Iterator
 
 import numpy as np
 import pyarrow as pa
@@ -56,17 +57,47 @@ def forget_words() -> None:
     _words.clear()
 
 
+#: Words and shingles that are hashed and ranked at once.
+AT_ONCE = 1 << 14
+
+
 def shingles(text: str | None, size: int = 4) -> np.ndarray:
     """The sorted 64-bit hashes of a text's distinct shingles; A-Z are lower-cased."""
-    words = (text or "").encode().lower().split()
-    if not words:
-        return np.zeros(0, np.uint64)
+    return next(shingle_sets([text], size))
+
+
+def shingle_sets(texts: Iterable[str | None], size: int = 4) -> Iterator[np.ndarray]:
+    """``shingles`` of each text.  Texts are hashed together, about AT_ONCE words at a time, and a longer one by itself."""
+    held, counts = [], []
+    for text in texts:
+        words = (text or "").encode().lower().split()
+        held += words
+        counts.append(len(words))
+        if len(held) >= AT_ONCE:
+            yield from _hashed(held, counts, size)
+            held, counts = [], []
+    yield from _hashed(held, counts, size)
+
+
+def _hashed(words: list[bytes], counts: list[int], size: int) -> Iterator[np.ndarray]:
     codes = np.fromiter(map(_words.__getitem__, words), np.uint64, len(words))
-    span = min(size, len(words))
-    out = np.full(len(words) - span + 1, span, np.uint64)
+    whole, start = _rolled(codes, size), 0
+    for n in counts:
+        # Windows that begin in a text's last words reach into the next text: they are not among its own.
+        found = whole[start : start + n - size + 1] if n >= size else _rolled(codes[start : start + n], n)
+        start += n
+        found = np.sort(found)
+        yield found[np.concatenate([[True], found[1:] != found[:-1]])] if len(found) else found
+
+
+def _rolled(codes: np.ndarray, span: int) -> np.ndarray:
+    """The hash of every window of ``span`` words."""
+    if span == 0 or len(codes) < span:
+        return np.zeros(0, np.uint64)
+    out = np.full(len(codes) - span + 1, span, np.uint64)
     for k in range(span):
         out = mix(out * _A + codes[k : k + len(out)])
-    return np.unique(out)
+    return out
 
 
 def signature(elements: np.ndarray, m: int, at_once: int = 1 << 16) -> np.ndarray:
@@ -74,28 +105,61 @@ def signature(elements: np.ndarray, m: int, at_once: int = 1 << 16) -> np.ndarra
 
     Elements are taken ``at_once``, each part starting from what the parts before it left, so memory has a bound.
     """
-    held = np.full(m, np.iinfo(np.uint64).max, np.uint64)
+    held = np.full((1, m), np.iinfo(np.uint64).max, np.uint64)
     for start in range(0, len(elements), at_once):
-        _rank(elements[start : start + at_once], m, held)
-    return held
+        part = elements[start : start + at_once]
+        _rank(part, np.zeros(len(part), np.int64), m, held)
+    return held[0]
+
+
+def signatures(sets: Iterable[np.ndarray], m: int) -> Iterator[tuple[np.ndarray, np.ndarray]]:
+    """Each set with its signature (all ones for an empty one).  Small sets are ranked together, larger ones by themselves."""
+    waiting: list[np.ndarray] = []
+    total = 0
+
+    def ranked():
+        held = np.full((len(waiting), m), np.iinfo(np.uint64).max, np.uint64)
+        _rank(np.concatenate(waiting), np.repeat(np.arange(len(waiting)), [len(x) for x in waiting]), m, held)
+        return zip(waiting, held, strict=True)
+
+    for found in sets:
+        if waiting and total + len(found) > AT_ONCE:
+            yield from ranked()
+            waiting, total = [], 0
+        if len(found) > AT_ONCE:
+            yield found, signature(found, m)
+        else:
+            waiting.append(found)
+            total += len(found)
+    if waiting:
+        yield from ranked()
 
 
-def _rank(elements: np.ndarray, m: int, held: np.ndarray) -> None:
-    rows, places, first = np.arange(len(elements)), None, None
+def _rank(elements: np.ndarray, owner: np.ndarray, m: int, held: np.ndarray) -> None:
+    """Lowers held[owner] by the elements; a set whose positions can fall no more takes no further rounds."""
+    flat, places, first = held.reshape(-1), None, None
     for j in range(m):
         value = mix(elements + np.uint64((2 * j + 1) * int(_A) % 2**64))
         swap = j + (mix(value ^ _B) % np.uint64(m - j)).astype(np.int64)
         if j == 0:
             at, first = swap, swap
         else:
+            rows = np.arange(len(elements))
             if places is None:
                 places = np.tile(np.arange(m, dtype=np.uint8), (len(elements), 1))
                 places[rows, first], places[:, 0] = 0, first
             at = places[rows, swap].copy()
             places[rows, swap], places[:, j] = places[:, j].copy(), at
-        np.minimum.at(held, at, (np.uint64(j) << np.uint64(56)) | (value >> np.uint64(8)))
-        if (held >> np.uint64(56)).max() <= j:
+        np.minimum.at(flat, owner * m + at, (np.uint64(j) << np.uint64(56)) | (value >> np.uint64(8)))
+        going = ((held >> np.uint64(56)).max(axis=1) > j)[owner]
+        if not going.any():
             break
+        if not going.all():
+            elements, owner = elements[going], owner[going]
+            if places is None:
+                first = first[going]
+            else:
+                places = places[going]
 
 
 def band_keys(held: np.ndarray, bands: int, rows: int) -> np.ndarray:
@@ -112,11 +176,10 @@ def _sign(docs: DataFrame, size: int, bands: int, rows: int) -> DataFrame:
     def run(batches):
         for batch in batches:
             nodes, counts, keys = [], [], []
-            for t in batch.column(2):
-                found = shingles(t.as_py(), size)
+            for found, held in signatures(shingle_sets((t.as_py() for t in batch.column(2)), size), bands * rows):
                 nodes.append(hashlib.blake2b(found.tobytes(), digest_size=16).digest())
                 counts.append(len(found))
-                keys.append(band_keys(signature(found, bands * rows), bands, rows).view(np.int64) if len(found) else [])
+                keys.append(band_keys(held, bands, rows).view(np.int64) if len(found) else [])
             arrays = [batch.column(0), batch.column(1), pa.array(nodes, pa.binary()), pa.array(counts, pa.int64()), pa.array(keys, pa.list_(pa.int64()))]
             yield pa.RecordBatch.from_arrays(arrays, ["doc_id", "text_key", "node", "n_shingles", "keys"])
         forget_words()
@@ -130,7 +193,7 @@ def _sets(docs: DataFrame, size: int) -> DataFrame:
     def run(batches):
         for batch in batches:
             for start in range(0, batch.num_rows, 256):
-                found = [shingles(t.as_py(), size) for t in batch.column(0).slice(start, 256)]
+                found = list(shingle_sets((t.as_py() for t in batch.column(0).slice(start, 256)), size))
                 nodes = [hashlib.blake2b(x.tobytes(), digest_size=16).digest() for x in found]
                 yield pa.RecordBatch.from_arrays([pa.array(nodes, pa.binary()), pa.array([x.view(np.int64) for x in found], pa.list_(pa.int64()))], ["node", "elements"])
         forget_words()
@@ -235,20 +298,21 @@ def components(links: DataFrame) -> DataFrame:
     a, b = links.columns
     spark = links.sparkSession
     edges = staged(links.select(F.greatest(a, b).alias("high"), F.least(a, b).alias("low")).where("high != low").mapInArrow(_forest, "high binary, low binary"), "forest")
-    mark = None
     while True:
-        lowest = staged(edges.groupBy("high").agg(F.min("low").alias("least")).select(F.col("high").alias("low"), "least"), "lowest")
-        large = staged(edges.join(lowest, "low", "left").select("high", F.coalesce("least", "low").alias("low")).distinct(), "large")
+        lowest = staged(edges.groupBy("high").agg(F.min("low").alias("least"), F.count_distinct("low").alias("lows")).select(F.col("high").alias("low"), "least", "lows"), "lowest")
+        met = edges.join(lowest, "low", "left")
+        # Every node knows one lower node, and none of those knows a lower one: each component is a star.
+        several, chained = lowest.where("lows > 1"), met.where("least IS NOT NULL")
+        if several.isEmpty() and chained.isEmpty():
+            drop(spark, edges)
+            return lowest.select(F.col("low").alias("node"), F.col("least").alias("label"))
+        large = staged(met.select("high", F.coalesce("least", "low").alias("low")).distinct(), "large")
         smallest = staged(large.groupBy("high").agg(F.min("low").alias("least")), "smallest")
         moved = large.join(smallest, "high").where("low != least").select(F.col("low").alias("high"), F.col("least").alias("low"))
         after = staged(moved.unionByName(smallest.withColumnRenamed("least", "low")).distinct(), "stars")
-        now = after.agg(F.count("*"), F.sum(F.xxhash64("high", "low").cast("decimal(38,0)"))).first()
         for done in (edges, lowest, large, smallest):
             drop(spark, done)
         edges = after
-        if now == mark:
-            return edges.select(F.col("high").alias("node"), F.col("low").alias("label"))
-        mark = now
 
 
 def _similar(n: Column, m: Column, percent: int) -> Column:
