@@ -357,7 +357,8 @@ def group(docs: DataFrame, size: int = 5, percent: int = 80, bands: int = 24, ro
     members = staged(rows_of.join(crowded, "bucket"), "members")
     wanted = staged(members.select("node").distinct().join(names.select("node", "first"), "node").select(F.col("first.text_key").alias("text_key"), F.coalesce("first.doc_id", F.lit(-1)).alias("named")), "wanted")
     marked = keyed.withColumn("named", F.coalesce("doc_id", F.lit(-1)))
-    chosen = _likely(marked, wanted, ["text_key", "named"]).join(wanted, ["text_key", "named"], "left_semi").dropDuplicates(["text_key", "named"])
+    # An inner join: the optimizer would move a semi join below the map, and shuffle all texts.
+    chosen = _likely(marked, wanted, ["text_key", "named"]).join(wanted, ["text_key", "named"]).dropDuplicates(["text_key", "named"])
     sets = staged(_sets(chosen.select("text"), size), "sets")  # one row per node
 
     star = members.where((F.col("node") != F.col("pivot.node")) & _similar(F.col("n"), F.col("pivot.n"), percent)).select(F.col("node").alias("a"), F.col("pivot.node").alias("b")).distinct()
