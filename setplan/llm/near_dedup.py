@@ -269,8 +269,12 @@ def _pairs(rows: list[tuple[bytes, bytes]]) -> pa.RecordBatch:
     return pa.RecordBatch.from_arrays([pa.array([r[k] for r in rows], pa.binary()) for k in (0, 1)], ["a", "b"])
 
 
-def _forest(batches):
-    """Union-find over a task's links: every node with the smallest one that it reaches here."""
+#: Edges that a task contracts at once: what its union-find holds has this bound, however many edges there are.
+EDGES_AT_ONCE = 200_000
+
+
+def _forest(batches, at_once: int):
+    """Union-find over a task's links, ``at_once`` at a time: every node with the smallest one that it reaches there."""
     up: dict[bytes, bytes] = {}
 
     def root(x: bytes) -> bytes:
@@ -278,38 +282,55 @@ def _forest(batches):
             up[x] = x = up[y]
         return x
 
+    def found() -> pa.RecordBatch:
+        pairs = [(x, root(x)) for x in up]
+        pairs = [p for p in pairs if p[0] != p[1]]
+        return pa.RecordBatch.from_arrays([pa.array([p[k] for p in pairs], pa.binary()) for k in (0, 1)], ["high", "low"])
+
+    held = 0
     for batch in batches:
         for a, b in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True):
             a, b = root(a), root(b)
             if a != b:
                 up[max(a, b)] = min(a, b)
-    pairs = [(x, root(x)) for x in up]
-    pairs = [p for p in pairs if p[0] != p[1]]
-    yield pa.RecordBatch.from_arrays([pa.array([p[k] for p in pairs], pa.binary()) for k in (0, 1)], ["high", "low"])
+        held += batch.num_rows
+        if held >= at_once:
+            yield found()
+            up.clear()
+            held = 0
+    yield found()
 
 
-def components(links: DataFrame) -> DataFrame:
+def components(links: DataFrame, at_once: int = EDGES_AT_ONCE) -> DataFrame:
     """node, label (the smallest node of its component) for every linked node but the smallest.  links: two binary columns.
 
     Edges point from a higher node to a lower one.  A round passes every higher end to the lowest node that its lower
-    end knows, then every node's lower ends to the lowest of them.  What a node knows is written before it meets the
-    edges, so the edges of a hub can be dealt among tasks.
+    end knows, then every node's lower ends to the lowest of them, and contracts what is left within tasks.  What a node
+    knows is written before it meets the edges, so the edges of a hub can be dealt among tasks.  No step adds edges or
+    raises a lower end, so rounds end; the tasks that write a step are as many as ``at_once`` asks for.
     """
     a, b = links.columns
     spark = links.sparkSession
-    edges = staged(links.select(F.greatest(a, b).alias("high"), F.least(a, b).alias("low")).where("high != low").mapInArrow(_forest, "high binary, low binary"), "forest")
+
+    def contracted(edges: DataFrame, label: str) -> DataFrame:
+        return staged(edges.mapInArrow(lambda batches: _forest(batches, at_once), "high binary, low binary"), label)
+
+    wide = contracted(links.select(F.greatest(a, b).alias("high"), F.least(a, b).alias("low")).where("high != low"), "forest")
+    tasks = 1 + wide.count() // at_once
+    edges = contracted(wide.coalesce(tasks), "forest")
+    drop(spark, wide)
     while True:
-        lowest = staged(edges.groupBy("high").agg(F.min("low").alias("least"), F.count_distinct("low").alias("lows")).select(F.col("high").alias("low"), "least", "lows"), "lowest")
+        lowest = staged(edges.groupBy("high").agg(F.min("low").alias("least"), F.max("low").alias("most")).select(F.col("high").alias("low"), "least", "most").coalesce(tasks), "lowest")
         met = edges.join(lowest, "low", "left")
         # Every node knows one lower node, and none of those knows a lower one: each component is a star.
-        several, chained = lowest.where("lows > 1"), met.where("least IS NOT NULL")
+        several, chained = lowest.where("least != most"), met.where("least IS NOT NULL")
         if several.isEmpty() and chained.isEmpty():
             drop(spark, edges)
             return lowest.select(F.col("low").alias("node"), F.col("least").alias("label"))
-        large = staged(met.select("high", F.coalesce("least", "low").alias("low")).distinct(), "large")
-        smallest = staged(large.groupBy("high").agg(F.min("low").alias("least")), "smallest")
+        large = staged(met.select("high", F.coalesce("least", "low").alias("low")).distinct().coalesce(tasks), "large")
+        smallest = staged(large.groupBy("high").agg(F.min("low").alias("least")).coalesce(tasks), "smallest")
         moved = large.join(smallest, "high").where("low != least").select(F.col("low").alias("high"), F.col("least").alias("low"))
-        after = staged(moved.unionByName(smallest.withColumnRenamed("least", "low")).distinct(), "stars")
+        after = contracted(moved.unionByName(smallest.withColumnRenamed("least", "low")).distinct().coalesce(tasks), "stars")
         for done in (edges, lowest, large, smallest):
             drop(spark, done)
         edges = after
@@ -378,7 +399,7 @@ def group(docs: DataFrame, size: int = 5, percent: int = 80, bands: int = 24, ro
     gathered = shares.repartition("bucket", "low", "high").sortWithinPartitions("bucket", "low", "high")
     more = staged(gathered.mapInArrow(_block_pairs(percent), "a binary, b binary"), "links")
     if not more.isEmpty():
-        labels = components(links.unionByName(more))
+        labels = components(labels.select(F.col("node").alias("a"), F.col("label").alias("b")).unionByName(more))
     for done in (crowded, members, wanted, sets, links, labelled, split, more):
         drop(spark, done)
 

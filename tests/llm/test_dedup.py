@@ -156,5 +156,7 @@ def test_signature_is_superminhash():
 def test_components_of_chains(spark):
     edges = [(f"{i:04d}".encode(), f"{i + 1:04d}".encode()) for i in range(300) if i != 150]
     random.Random(2).shuffle(edges)
-    got = {bytes(r["node"]): bytes(r["label"]) for r in near_dedup.components(spark.createDataFrame(edges, "a binary, b binary").repartition(7)).collect()}
-    assert got == {f"{i:04d}".encode(): b"0000" if i <= 150 else b"0151" for i in range(1, 301) if i != 151}
+    links = spark.createDataFrame(edges, "a binary, b binary").repartition(7)
+    for at_once in (20, near_dedup.EDGES_AT_ONCE):  # of several rounds, and contracted by one task
+        got = {bytes(r["node"]): bytes(r["label"]) for r in near_dedup.components(links, at_once).collect()}
+        assert got == {f"{i:04d}".encode(): b"0000" if i <= 150 else b"0151" for i in range(1, 301) if i != 151}
