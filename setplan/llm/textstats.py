@@ -93,12 +93,16 @@ def feature_columns() -> dict:
     return {"n_words": F.col("n_words").cast("double")} | {n: F.when(F.col(b) > 0, F.col(a).cast("double") / F.col(b)).otherwise(0.0) for n, a, b in RATIOS}
 
 
-def count_rows(batch: pa.RecordBatch, name: str = "text", terms: tuple[str, ...] = ()) -> np.ndarray:
-    column, index = batch.column(batch.schema.get_field_index(name)), {t: i for i, t in enumerate(terms)}
-    rows = [(*counts(t), *(term_counts(t, index) if terms else ())) for t in (x.as_py() for x in column)]
+def count_texts(texts: pa.Array, terms: tuple[str, ...] = ()) -> np.ndarray:
+    index = {t: i for i, t in enumerate(terms)}
+    rows = [(*counts(t), *(term_counts(t, index) if terms else ())) for t in (x.as_py() for x in texts)]
     return np.array(rows, np.int64).reshape(-1, len(COUNTS) + len(terms))
 
 
+def count_rows(batch: pa.RecordBatch, name: str = "text", terms: tuple[str, ...] = ()) -> np.ndarray:
+    return count_texts(batch.column(batch.schema.get_field_index(name)), terms)
+
+
 def with_counts(docs: DataFrame, text: str = "text", terms: tuple[str, ...] = ()) -> DataFrame:
     """All columns but the text, then COUNTS, then term_0, term_1 ..."""
     names = [*COUNTS, *(f"term_{i}" for i in range(len(terms)))]
