@@ -6,7 +6,7 @@ from pyspark.errors import AnalysisException
 from setplan import registry
 from setplan.functions import measures
 
-FROM_TABLES = """cost_overlap_rules meas_average_seconds meas_op_counts meas_same_plan_cost meas_same_plans meas_shares meas_speedup_buckets meas_speedups plan_costs_example plan_costs_sample plan_counts""".split()
+FROM_TABLES = """cost_overlap_rules meas_average_seconds meas_op_counts meas_same_plan_cost meas_same_plans meas_shares meas_speedup_buckets meas_speedups plan_costs_example plan_costs_sample plan_counts plan_grid_example""".split()
 #: One query on each side of every bucket's edge.
 TIMES = [(1.0, 4.0), (1.0, 3.9), (1.0, 2.0), (1.0, 1.9), (1.0, 1.04), (1.04, 1.0), (1.9, 1.0), (2.0, 1.0), (3.9, 1.0), (4.0, 1.0), (1.0, 1.06)]
 RUNS = [("naive", 1, 0.0, 8.0), ("greedy", 1, 0.1, 4.0), ("bounded", 1, 0.2, 2.0), ("naive", 2, 0.0, 6.0), ("greedy", 2, 0.1, 6.0), ("bounded", 2, 0.4, 1.0)]
