@@ -6,6 +6,7 @@ from fractions import Fraction
 
 import pytest
 
+from setplan.plans import planners
 from setplan.plans.cost import InverseSupportCost, OverlapRules, RegressionCost, StageCost, accuracy, compare_models, fit_regression, plan_cost
 from setplan.plans.grid import CoverGrid, Granularity, Op, canonical_form, enumerate_seeds, equivalent, every_column_seeded, plan_from_groups, refine_equivalent, seed_equivalent, units
 from setplan.plans.planners import (
@@ -143,3 +144,12 @@ def test_regression_round_trip():
     assert fit_regression(runs, profiles, ("s", "d"), per_dataset=True).seed("b", T) > 0
     assert StageCost({d: profiles["a"] for d in "abcd"}).plan(example_plan()) > 0
     assert COST.op(Op("a", T, (0,))) == 10
+
+
+def test_kept_costs_are_bounded_and_change_nothing(monkeypatch):
+    grid = example_grid()
+    want = {(f, g): (f(grid, COST, o := Options(g)).ops, o.stats) for f in (plan_dynamic, plan_bounded) for g in Granularity}
+    monkeypatch.setattr(planners._Moves, "most_kept", 2)
+    for (f, g), (ops, stats) in want.items():
+        again = f(grid, COST, o := Options(g)).ops
+        assert again == ops and (o.stats.states, o.stats.hits, o.stats.cut, o.stats.plans) == (stats.states, stats.hits, stats.cut, stats.plans)

@@ -71,3 +71,17 @@ def test_digest_sees_the_itemsets_not_their_order():
 def test_training_runs_time_whole_calls(spark):
     cat = Catalog.of(spark.createDataFrame([("a", list("vwxyz"))] * 3, "dataset string, items array<string>"))
     assert {r["itemsets"] for r in workloads.collect_runs(cat)} == {31}
+
+
+def test_plans_are_made_in_tasks(spark, monkeypatch):
+    known = lambda rows: sorted(tuple(v for k, v in r.items() if k != "plan_s") for r in rows)
+    monkeypatch.setattr(workloads.SparkSession, "getActiveSession", lambda: None)
+    want = known(workloads.planning_rows("baskets_4", 6))
+    monkeypatch.undo()
+
+    def here(*args):
+        raise AssertionError("planned on the driver")
+
+    monkeypatch.setattr(workloads, "make_plan", here)
+    got = workloads.planning_rows("baskets_4", 6)
+    assert known(got) == want and len(got) == 42 and all(r["plan_s"] > 0 for r in got)
