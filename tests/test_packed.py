@@ -1,6 +1,7 @@
 """Packed baskets give the counts of plain ones, and the workloads are asked of them."""
 
 import random
+import threading
 
 import pytest
 
@@ -53,3 +54,15 @@ def test_workload_times_scan_packed_rows(spark, plain, monkeypatch):
     assert len({id(c) for c in seen}) == 2 and scanned and all(scanned)  # packed once a family, and every question scans anew
     want = run(plain, "records_4", workloads.group_questions("records_4"))
     assert [(r["planner"], r["answers"], r["digest"]) for r in rows[:5]] == [(r["planner"], r["answers"], r["digest"]) for r in want]
+
+
+def test_questions_run_side_by_side(plain, monkeypatch):
+    packed, together, ask = plain.packed(), threading.Barrier(2), workloads.ask
+    assert packed.side_by_side() == 2 and plain.side_by_side() == 1  # local[2], and a scan has one task
+    questions = workloads.questions(list("abcd"), 2, 4, ("0.3", "0.2"))
+    want = workloads.run_group(plain, "records_4", questions)
+    monkeypatch.setattr(workloads, "ask", lambda *a, **k: together.wait(30) is None or ask(*a, **k))
+    got = workloads.run_group(packed, "records_4", questions)
+    assert [(r["query_id"], r["planner"], r["digest"]) for r in got] == [(r["query_id"], r["planner"], r["digest"]) for r in want]
+    packed.tasks = 2
+    assert packed.side_by_side() == 1
